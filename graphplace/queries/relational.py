@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -321,7 +322,6 @@ def fn_portable_hash(spark, d):
 @query("SELECT s_suppkey, CAST(floor(s_acctbal) AS BIGINT) * 3 + 1 AS cost FROM supplier")
 def udf_cost(spark, d):
     """A user's cost where no column form exists, as an Arrow-batched function."""
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf
 
     @pandas_udf("long")
@@ -333,7 +333,6 @@ def udf_cost(spark, d):
 
 @query("SELECT n_regionkey, min(n_nationkey + n_regionkey) AS d FROM nation GROUP BY 1")
 def udaf_minplus(spark, d):
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf
 
     @pandas_udf("int")

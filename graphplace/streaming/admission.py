@@ -15,13 +15,14 @@ STATE = "free long, due_at array<long>, due_cpu array<long>"
 def source(spark: SparkSession, path: str, per_trigger: int = 1) -> DataFrame:
     """Replay event files in order of arrival."""
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)
+    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)
+    return rows.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need an instant
 
 
 def requests(events: DataFrame, cells: int = 4, delay: str = "1 hour") -> DataFrame:
     """Arrivals (signup, purchase) with demand and lifetime in days, keyed by cell."""
     return events.where("event_type IN ('signup', 'purchase')").withWatermark("ts", delay).select(
-        F.pmod("user_id", F.lit(cells)).alias("cell"), "event_id", F.col("ts").cast("timestamp").cast("long").alias("at"), (1 + F.floor("value").cast("long") % 4).alias("cpu"), (86_400 * (1 + F.col("event_id") % 3)).alias("life"), "ts"
+        F.pmod("user_id", F.lit(cells)).alias("cell"), "event_id", F.col("ts").cast("long").alias("at"), (1 + F.floor("value").cast("long") % 4).alias("cpu"), (86_400 * (1 + F.col("event_id") % 3)).alias("life"), "ts"
     )
 
 
