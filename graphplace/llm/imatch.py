@@ -99,10 +99,11 @@ def with_next(docs: DataFrame, carry: list[str]) -> DataFrame:
     is_top = F.get(top, F.col("__run")) == F.col("__key")
     places = F.array(F.struct(F.col("__run").cast("long").alias("run"), F.lit(0).alias("copy")), F.when(is_top, F.struct(F.get(to, F.col("__run")).alias("run"), F.lit(1).alias("copy"))))
     rows = keyed.withColumn("__at", F.explode(F.filter(places, lambda x: x.isNotNull())))
-    w = Window.partitionBy("__at.run").orderBy("__at.copy", F.desc("__key"), *carry[:1])
-    for c in carry:
-        rows = rows.withColumn(f"next_{c}", F.lead(c).over(w))
-    return rows.where("__at.copy = 0").drop("__key", "__run", "__at")
+    rows = rows.select(*docs.columns, "__key", F.col("__at.run").alias("__to"), F.col("__at.copy").alias("__copy"))
+    # one window specification over plain columns: one exchange and one sort for all carried columns
+    w = Window.partitionBy("__to").orderBy("__copy", F.desc("__key"), *carry[:1])
+    rows = rows.select(*docs.columns, "__copy", *[F.lead(c).over(w).alias(f"next_{c}") for c in carry])
+    return rows.where("__copy = 0").drop("__copy")
 
 
 def fingerprint_documents(docs: DataFrame) -> DataFrame:
