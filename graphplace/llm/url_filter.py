@@ -91,7 +91,7 @@ class Judge:
         held, used = names[::5], [n for i, n in enumerate(names) if i % 5]
         self.bad, self.good = bad, CharModel(_seeds(PLAIN_TERMS) + used * 3)
         over = sorted(self.ratio(n) for n in held or PLAIN_TERMS)
-        self.threshold = max(0.0, over[min(len(over) - 1, int((1 - FALSE_BLOCKS) * len(over)))]) + 0.05
+        self.threshold = max(0.0, over[min(len(over) - 1, int((1 - FALSE_BLOCKS) * len(over)))]) + 0.05 + 0.5 / (1 + len(held))  # few held-back hosts: a wider margin
         self.known: dict[str, str] = {}
 
     def ratio(self, name: str) -> float:
