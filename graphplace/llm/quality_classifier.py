@@ -92,7 +92,8 @@ def train(rows: list[tuple[np.ndarray, np.ndarray, int]]) -> tuple[np.ndarray, f
         rate = np.float32(RATE * (1 - epoch / EPOCHS))
         for i in rng.permutation(len(rows)):
             idx, share, y = rows[i]
-            v = share @ emb[idx]
+            rows_of = emb.take(idx, 0)  # gathered once, changed and written back
+            v = share @ rows_of
             z = v @ out + bias
             p = np.exp(z - z.max())
             p /= p.sum()
@@ -101,7 +102,8 @@ def train(rows: list[tuple[np.ndarray, np.ndarray, int]]) -> tuple[np.ndarray, f
             back = out @ g
             out -= np.outer(v, g)
             bias -= 0.1 * g
-            emb[idx] -= (share * 20)[:, None] * back[None, :]
+            rows_of -= np.outer(share * 20, back)
+            emb[idx] = rows_of
     return emb @ (out[:, 1] - out[:, 0]), float(bias[1] - bias[0])
 
 
