@@ -134,8 +134,8 @@ def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> tuple
     return train([(np.frombuffer(i, np.int32), np.frombuffer(s, np.float32), y) for _, i, s, y in rows])
 
 
-def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """`keep` columns and the score of every document. The model is half a megabyte and fixed in size."""
+def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...] = ("doc_id",), out: str = "score") -> DataFrame:
+    """`keep` columns and the score of every document, in column `out`, which none of `keep` may be called. The model is half a megabyte and fixed in size."""
     table, bias = model
     kept = docs.select(*keep)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields)
@@ -152,7 +152,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...
 
         return work
 
-    return map_rows(docs.select("text", *keep), make, f"{schema}, score double")
+    return map_rows(docs.select("text", *keep), make, f"{schema}, {out} double")
 
 
 def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
