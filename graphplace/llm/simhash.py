@@ -27,20 +27,26 @@ from graphplace.llm.common import documents, drop_shared, map_rows, persist_shar
 BITS, SHINGLE, SEED, DISTANCE = 64, 3, 42, 2
 
 
-def fingerprint_of(text: str | None) -> int:
-    """Unsigned 64-bit fingerprint of one text."""
+def shingle_hashes(text: str | None, words: int) -> list[bytes]:
+    """Hash of every shingle of so many words; of a shorter text, the hash of all its words; none of a text without words."""
     import xxhash
 
     buf = b" ".join((text or "").encode("utf-8", "replace").lower().split())  # bytes: A-Z and ASCII white space only
     if not buf:
-        return 0
+        return []
     gaps = np.flatnonzero(np.frombuffer(buf, np.uint8) == 32)
     begin, end = [0, *(gaps + 1).tolist()], [*gaps.tolist(), len(buf)]
     digest = xxhash.xxh64_digest  # big-endian bytes
-    if len(begin) < SHINGLE:
-        hashes = [digest(buf, SEED)]
-    else:
-        hashes = [digest(buf[i:j], SEED) for i, j in zip(begin, end[SHINGLE - 1 :])]
+    if len(begin) < words:
+        return [digest(buf, SEED)]
+    return [digest(buf[i:j], SEED) for i, j in zip(begin, end[words - 1 :])]
+
+
+def fingerprint_of(text: str | None) -> int:
+    """Unsigned 64-bit fingerprint of one text."""
+    hashes = shingle_hashes(text, SHINGLE)
+    if not hashes:
+        return 0
     total = np.zeros(BITS, np.int64)
     for at in range(0, len(hashes), 65_536):
         part = np.frombuffer(b"".join(hashes[at : at + 65_536]), np.uint8).reshape(-1, 8)
