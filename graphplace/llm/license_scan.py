@@ -1,8 +1,9 @@
 """License scans with a positional index of rare licence words.
 
-Templates are short licence notices. Their words' document frequencies are counted over the whole corpus; a file's licence words of highest
-inverse document frequency are looked up in the templates' postings, every pair of a place in the file and a place in a
-template votes for the offset between them, and the offsets with enough votes are candidates. A candidate counts if the
+Templates are short licence notices. Their words' document frequencies are counted over the whole corpus; of every template the words of its
+mandatory phrase with the highest inverse document frequency are in the postings, every pair of a place in the file and a place in a
+template votes for the offset between them, and the offsets with enough votes are candidates. So what else a file holds takes no vote from
+a template, and a phrase that stands in the file is always a candidate. A candidate counts if the
 template's mandatory phrase stands where the offset says; its score is the share of the template's words that stand in
 place. Beside this the three base phrases are searched as such.
 
@@ -45,7 +46,7 @@ TEMPLATES = (
     Template("isc", "permission to use copy modify and or distribute this software for any purpose", "permission to use copy modify and or distribute this software"),
     Template("unlicense", "this is free and unencumbered software released into the public domain", "free and unencumbered software"),
 )
-#: Licence words of highest IDF that are looked up in a file, and the share of a template's rare words that must agree on an offset.
+#: Words of highest IDF of a template's phrase that are looked up in a file, and the share of them that must agree on an offset.
 RARE_WORDS, MIN_VOTES = 8, 0.5
 
 _KEEP = bytes(b if 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A or b >= 0x80 else 0x20 for b in range(256))
@@ -77,32 +78,34 @@ def word_counts(docs: DataFrame) -> dict[bytes, int]:
 
 
 class Index:
-    """Postings of the templates' words: word -> (template, place), with the words' IDF."""
+    """Postings of the rare words of each template's phrase: word -> (template, place in the template), with the words' IDF."""
 
     def __init__(self, counts: dict[bytes, int]):
         n = counts.get(b"", 0)
         self.idf = {w: math.log((n + 1) / (counts.get(w, 0) + 1)) for w in VOCABULARY}
         self.templates = [(t.label, t.text.encode().split(), t.phrase.encode().split()) for t in TEMPLATES]
         self.postings: dict[bytes, list[tuple[int, int]]] = {}
-        for k, (_, body, _) in enumerate(self.templates):
-            for q, w in enumerate(body):
-                self.postings.setdefault(w, []).append((k, q))
         self.at = [next(q for q in range(len(b)) if b[q : q + len(p)] == p) for _, b, p in self.templates]
+        self.least: list[float] = []  # votes that a candidate needs; where the phrase stands, each of its rare words votes
+        for k, (_, _, phrase) in enumerate(self.templates):
+            rare = sorted(set(phrase), key=lambda w: (-self.idf[w], w))[:RARE_WORDS]
+            self.least.append(MIN_VOTES * len(rare))
+            for q, w in enumerate(phrase, self.at[k]):
+                if w in rare:
+                    self.postings.setdefault(w, []).append((k, q))
 
     def match(self, file: list[bytes]) -> list[tuple[str, float]]:
         """(label, share of the template in place) of every template found."""
-        rare = sorted(VOCABULARY.intersection(file), key=lambda w: (-self.idf[w], w))[:RARE_WORDS]
-        if not rare:
+        if self.postings.keys().isdisjoint(file):
             return []
-        chosen, votes = set(rare), {}
+        votes: dict[tuple[int, int], int] = {}
         for p, w in enumerate(file):
-            if w in chosen:
-                for k, q in self.postings[w]:
-                    votes[k, p - q] = votes.get((k, p - q), 0) + 1
+            for k, q in self.postings.get(w, ()):
+                votes[k, p - q] = votes.get((k, p - q), 0) + 1
         found: dict[str, float] = {}
         for (k, off), n in votes.items():
             label, body, phrase = self.templates[k]
-            if n < MIN_VOTES * min(len(set(phrase)), RARE_WORDS):
+            if n < self.least[k]:
                 continue
             begin = off + self.at[k]
             if begin >= 0 and file[begin : begin + len(phrase)] == phrase:
