@@ -8,6 +8,8 @@ along the order while capacity lasts. isolated: every item sees the hosts' first
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -85,16 +87,20 @@ def fit_cells(items: DataFrame, hosts: DataFrame, policy: str = "best", cell: st
     return a.groupBy(cell).cogroup(b.groupBy(cell)).applyInArrow(place, "cell long, item long, host long").withColumnRenamed("cell", cell)
 
 
-def fit_rounds(items: DataFrame, hosts: DataFrame, policy: str = "worst", max_rounds: int = 20) -> DataFrame:
-    """(item, host): rounds of proposals. Approximates the serial order; items without a fitting host end with null."""
+def fit_rounds(items: DataFrame, hosts: DataFrame, policy: str = "worst") -> DataFrame:
+    """(item, host): rounds of proposals. Approximates the serial order; items without a fitting host end with null.
+
+    Rounds go on until one places nothing: a host's first proposal always fits, so then no waiting item fits any host."""
     waiting, free, done = cut(items.select("item", "demand")), cut(hosts.select("host", "free")), None
-    for _ in range(max_rounds):
+    for turn in itertools.count(1):
         choice = fit_isolated(waiting, free, policy).where("host IS NOT NULL").join(waiting, "item")
         used = F.sum("demand").over(Window.partitionBy("host").orderBy("item"))
         won = cut(choice.withColumn("used", used).join(free, "host").where("used <= free").select("item", "host", "demand"))
         if won.limit(1).count() == 0:
             break
         done = won if done is None else done.unionAll(won)
+        if turn % 50 == 0:  # one table instead of a long union
+            done = cut(done)
         waiting = cut(waiting.join(won, "item", "left_anti"))
         free = cut(free.join(won.groupBy("host").agg(F.sum("demand").alias("took")), "host", "left").select("host", (F.col("free") - F.coalesce("took", F.lit(0))).alias("free")))
     out = items.select("item")
