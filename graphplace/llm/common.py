@@ -12,17 +12,20 @@ from pyspark.sql import functions as F
 #: The white space that separates words in every contract here: blank and U+0009 to U+000D.
 SPACES = " \t\n\x0b\x0c\r"
 WORD_BREAK = r"[\x20\x09-\x0D]+"
-#: Documents converted to Python strings at a time inside an Arrow batch; bounds a worker's memory.
-SLICE_ROWS = 128
+#: Rows and bytes of text converted to Python strings at a time inside an Arrow batch; bounds a worker's memory (one longer row goes alone).
+SLICE_ROWS, SLICE_BYTES = 128, 2 << 20
 
 _own_dir: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
+    """The folder named in spark.checkpoint.dir; a temporary one only where that is unset and one machine does all (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="graphplace-"))
     return "file://" + _own_dir[0]
@@ -66,6 +69,24 @@ def words_of(text: Column) -> Column:
     return F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, WORD_BREAK))
 
 
+def slices(batch, rows: int = SLICE_ROWS, most: int = SLICE_BYTES) -> Iterator:
+    """An Arrow batch in pieces of at most so many rows, and so many bytes of strings unless a row alone has more."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    held = np.zeros(batch.num_rows, np.int64)
+    for column in batch.columns:
+        if pa.types.is_string(column.type) or pa.types.is_large_string(column.type) or pa.types.is_binary(column.type):
+            held += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+    total = np.concatenate([[0], np.cumsum(held)])
+    at = 0
+    while at < batch.num_rows:
+        end = max(at + 1, min(at + rows, int(np.searchsorted(total, total[at] + most, side="right")) - 1))
+        yield batch.slice(at, end - at)
+        at = end
+
+
 def map_rows(df: DataFrame, make: Callable[[], Callable[[list], list[tuple]]], schema: str) -> DataFrame:
     """Arrow-batched map. make() runs once a task and returns a function from a slice of rows
     (a list of columns as Python lists) to result tuples; slices keep memory bounded."""
@@ -79,8 +100,7 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[list], list[tuple]]], s
 
         work, arrow = make(), to_arrow_schema(target)
         for batch in batches:
-            for at in range(0, batch.num_rows, SLICE_ROWS):
-                part = batch.slice(at, SLICE_ROWS)
+            for part in slices(batch):
                 rows = work([part.column(i).to_pylist() for i in range(part.num_columns)])
                 cols = list(zip(*rows)) if rows else [[] for _ in arrow]
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(cols, arrow)], schema=arrow)

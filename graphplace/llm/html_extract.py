@@ -1,24 +1,29 @@
 """HTML extraction: gradient-boosted trees over block nodes, decoded along the tree.
 
-A page is read into a tree of block elements (inline markup stays inside its block). Every node gets features: depth, text,
-link and tag density of its subtree, counts of siblings and of like siblings, its place among them, and hashed tag and attribute tokens of itself and
-of its parent. Boosted regression trees (logistic loss, histogram splits, numpy) give its probability of being main text. Decoding finds
+A page is read into a tree of block elements in one pass (inline markup stays inside its block; text that stands right in the body is a
+block of its own). Every node gets features: depth, text, link and tag density of its subtree, counts of siblings and of like siblings,
+its place among them, whether the page has an article element, and hashed tokens of tags and attribute words of itself and of all nodes above it.
+Boosted regression trees (logistic loss, histogram splits, numpy) give its probability of being main text. Decoding finds
 the most likely labelling in which nothing below a dropped node is kept: bottom-up sums, then a pass from the root.
 
 There are no labelled pages, so the trees learn from pages that this module writes itself (seeded; TRAIN_PAGES of them, with menus, headers,
-sidebars, notices, adverts, forms, comments and articles under varied tags and attribute names), where the truth is known.
+sidebars, notices, adverts, forms, comments and articles under varied tags and attribute names), where the truth is known. The trees see no list of names, only
+hashes; tests measure them on pages whose names are none of those.
 
 Defined results: a null page counts as empty; a page without main text has text '' and n_chars 0. Repeated rows and null ids pass through;
-very long pages are read whole; an empty table gives an empty result; other columns are ignored.
+very long pages are read whole, in time that grows with their length whatever they hold; nodes are scored some thousands at a time. A '<' that no '>' follows is text, a quote that nothing
+closes ends at the next '>'. An empty table gives an empty result; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
 import functools
 import html
+import itertools
 import random
 import re
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -28,16 +33,25 @@ from graphplace.llm.common import map_rows, pages
 
 #: Elements by how they are read.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea title svg iframe object math".split())
+RAW = frozenset("script style template textarea title iframe".split())
 BLOCK = frozenset("html body address article aside blockquote center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup legend li main menu nav ol p pre section select summary table tbody td tfoot th thead tr ul caption button".split())
 CLOSES_P = BLOCK - {"html", "body", "button", "legend", "summary", "caption"}
 SAME = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
-TOKENS = 64  # hashed tag and attribute tokens
-DENSE = 14
-TREES, DEPTH, BINS, RATE, TRAIN_PAGES, SEED = 40, 4, 16, 0.3, 400, 11
-
-_TAG = re.compile(r"<!--.*?(?:-->|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
-_ATTR = re.compile(r"(?:class|id|role|itemprop|aria-label|hidden)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))|\bhidden\b", re.I)
+#: Text that stands right in these is put into blocks of its own.
+TOP = frozenset(("#root", "html", "body"))
+TOKENS = 128  # hashed tag and attribute tokens
+DENSE = 15
+TREES, DEPTH, BINS, RATE, TRAIN_PAGES, SEED = 40, 4, 16, 0.3, 350, 11
+#: Nodes that are scored together.
+CHUNK = 8192
+
+# a plain tag; nothing in it crosses the next < or >, so a failed try costs no more than the way there
+_PLAIN = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9]*+)((?:\s++[a-zA-Z][a-zA-Z-]*+(?:=\"[^\"<>]*+\")?)*+)\s*+/?>")
+_NAME = re.compile(r"</?([a-zA-Z][^\s/>]*+)")
+_PART = re.compile(r"[\s/]*+(?:(>)|([^\s>][^\s/>=]*+)(?:\s*+=\s*+([\"']?+))?)")
+_BARE = re.compile(r"[^\s>]*+")
+_RAW_END = {t: re.compile(rf"</{t}\s*+>", re.I) for t in RAW}
+_ATTR = re.compile(r"(?:class|id|role|itemprop|aria-label)=\"([^\"]*)\"|\b(hidden)\b", re.I)
 _WORD = re.compile(r"[a-z]+|\d+")
 
 
@@ -51,66 +65,130 @@ class Node:
         self.linked = 0  # characters inside links
 
 
+def _odd_tag(page: str, at: int) -> tuple[str, str, int] | None:
+    """Name, attributes and end of a tag that is not plain; None if no '>' ends it."""
+    m = _NAME.match(page, at)
+    tag, pos, kept = m[1], m.end(), []
+    while m := _PART.match(page, pos):
+        if m[1]:
+            return tag, " ".join(kept), m.end()
+        pos, value = m.end(), ""
+        if m[3]:
+            end = page.find(m[3], pos)
+            if end < 0:  # so no quote of this kind follows, and this happens once a page
+                end = page.find(">", pos)
+                if end < 0:
+                    return None
+                value, pos = page[pos:end], end
+            else:
+                value, pos = page[pos:end], end + 1
+        elif m[3] is not None:
+            value = _BARE.match(page, pos)[0]
+            pos += len(value)
+        if m[2].lower() in ("class", "id", "role", "itemprop", "aria-label", "hidden"):
+            kept.append(f'{m[2].lower()}="{value.replace(chr(34), " ")}"')
+    return None
+
+
 def parse(page: str) -> Node:
     root = node = Node("#root", "", None)
-    at, link = 0, 0
+    loose: Node | None = None  # the open block of loose text
+    at = link = 0
     size = len(page)
+    ended = False  # no tag ends beyond this place
+    opened: dict[str, int] = {}
 
     def put(raw: str) -> None:
+        nonlocal loose
         if raw:
             text = html.unescape(raw) if "&" in raw else raw
-            node.parts.append(text)
+            to = node
+            if node.tag in TOP:
+                if loose is None:
+                    if text.isspace():
+                        return
+                    loose = Node("#text", "", node)
+                    node.children.append(loose)
+                    node.parts.append(loose)
+                to = loose
+            to.parts.append(text)
             if link:
-                node.linked += len(text)
+                to.linked += len(text)
+
+    def leave() -> None:
+        nonlocal node
+        opened[node.tag] -= 1
+        node = node.parent
 
     while at < size:
-        m = _TAG.search(page, at)
-        if m is None:
+        lt = size if ended else page.find("<", at)
+        if lt < 0 or lt == size:
             put(page[at:])
             break
-        put(page[at : m.start()])
-        at = m.end()
-        if m[2] is None:
+        put(page[at:lt])
+        if m := _PLAIN.match(page, lt):
+            closing, tag, attrs, at = bool(m[1]), m[2].lower(), m[3], m.end()
+            empty = page[at - 2] == "/"
+        elif page.startswith("<!--", lt):
+            end = page.find("-->", lt + 4)
+            at = size if end < 0 else end + 3
+            continue
+        elif page[lt + 1 : lt + 2] in ("!", "?"):
+            end = page.find(">", lt)
+            at = size if end < 0 else end + 1
+            continue
+        elif _NAME.match(page, lt):
+            odd = _odd_tag(page, lt)
+            if odd is None:
+                ended, at = True, lt
+                continue
+            closing, tag, attrs, at = page[lt + 1] == "/", odd[0].lower(), odd[1], odd[2]
+            empty = page[at - 2] == "/"
+        else:
+            put("<")
+            at = lt + 1
             continue
-        tag, closing = m[2].lower(), bool(m[1])
         if tag in RAW:
-            if not closing and not m[3].rstrip().endswith("/"):
-                end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
+            if not closing and not empty:
+                end = _RAW_END[tag].search(page, at)
                 at = end.end() if end else size
             continue
         if tag == "a":
             link = 0 if closing else 1
         if tag not in BLOCK:
             if tag in ("br", "hr", "img", "option", "input"):
-                node.parts.append(" ")
+                (loose or node).parts.append(" ")
             continue
-        link = 0
+        link, loose = 0, None
         if closing:
-            up = node
-            while up is not root and up.tag != tag:
-                up = up.parent
-            if up is not root:
-                node = up.parent
+            if opened.get(tag):
+                while node.tag != tag:
+                    leave()
+                leave()
             continue
         ends = SAME.get(tag, ())
         if tag in CLOSES_P and node.tag == "p":
-            node = node.parent
+            leave()
         while ends and node.tag in ends:
-            node = node.parent
-        new = Node(tag, m[3], node)
+            leave()
+        new = Node(tag, attrs, node)
         node.children.append(new)
         node.parts.append(new)
-        if tag not in VOID:
-            node = new
+        node = new
+        opened[tag] = opened.get(tag, 0) + 1
     return root
 
 
-@functools.lru_cache(8192)
-def _named(tag: str, attrs: str) -> tuple[frozenset[int], int]:
-    """Hashed tokens, and the groups of named words as bits."""
-    words = [w for m in _ATTR.finditer(attrs) for w in _WORD.findall((m[1] or m[2] or m[3] or "hidden").lower())] if attrs else []
-    hashed = {zlib.crc32(b"t:" + tag.encode("utf-8", "replace")) % TOKENS, *(zlib.crc32(b"a:" + w.encode()) % TOKENS for w in words)}
-    return frozenset(hashed), sum(1 << c for c in {_GROUP.get(tag, 0), *(_GROUP.get(w, 0) for w in words)})
+def _tokens(tag: str, attrs: str) -> int:
+    """Hashed tokens, as bits."""
+    words = [w for m in _ATTR.finditer(attrs) for w in _WORD.findall((m[1] or m[2] or "").lower())] if attrs else []
+    bits = 1 << zlib.crc32(b"t:" + tag.encode("utf-8", "replace")) % TOKENS
+    for w in words:
+        bits |= 1 << zlib.crc32(b"a:" + w.encode()) % TOKENS
+    return bits
+
+
+_short_tokens = functools.lru_cache(8192)(_tokens)
 
 
 def nodes_of(root: Node) -> list[Node]:
@@ -123,27 +201,12 @@ def nodes_of(root: Node) -> list[Node]:
     return out
 
 
-#: Attribute and tag words that name furniture or main text, of public page conventions.
-NAMED = {
-    1: "article main content post entry body story text blogpost articlebody prose",
-    2: "nav menu navbar breadcrumb breadcrumbs navigation pagination pager toc tabs",
-    3: "header masthead banner top logo branding",
-    4: "footer bottom copyright legal contentinfo",
-    5: "sidebar aside related widget rail recommended popular complementary",
-    6: "ad ads advert advertisement adverts sponsor sponsored promo promoted promotion adsense",
-    7: "cookie consent notice alert gdpr popup modal newsletter subscribe overlay dialog hidden",
-    8: "comment comments reply respond disqus discussion replies commentlist",
-    9: "form search login signup share social toolbar button buttons select",
-}
-_GROUP = {w: g for g, words in NAMED.items() for w in words.split()}
-
-
-def features(nodes: list[Node]) -> np.ndarray:
-    """One row a node: dense features, then named-word groups of itself and its ancestors, then hashed tokens of itself and its parent."""
+def described(nodes: list[Node]) -> Iterator[tuple[list[float], int, int]]:
+    """Of each node: dense features, its own tokens and those of all nodes above it."""
     place = {id(n): i for i, n in enumerate(nodes)}
     k = len(nodes)
     own = [sum(len(x) for x in n.parts if isinstance(x, str)) for n in nodes]
-    chars, linked, below, paras = own[:], [n.linked for n in nodes], [1] * k, [int(n.tag == "p") for n in nodes]
+    chars, linked, below, paras = own[:], [n.linked for n in nodes], [1] * k, [int(n.tag in ("p", "#text")) for n in nodes]
     up = [place[id(n.parent)] if n.parent is not None else -1 for n in nodes]
     for i in range(k - 1, 0, -1):
         u = up[i]
@@ -151,42 +214,43 @@ def features(nodes: list[Node]) -> np.ndarray:
         linked[u] += linked[i]
         below[u] += below[i]
         paras[u] += paras[i]
-    x = np.zeros((k, DENSE + 20 + 2 * TOKENS), np.float32)
-    depth, groups, total = [0] * k, [0] * k, max(1, chars[0])
+    depth, bits, above, total = [0] * k, [0] * k, [0] * k, max(1, chars[0])
+    marked = float(any(n.tag in ("article", "main") for n in nodes))
     rank: dict[int, int] = {}
     like: dict[int, dict[str, int]] = {}
-    dense = [[0.0] * DENSE]
-    hot: list[int] = []  # places of ones, in the flattened array
-    width = x.shape[1]
-    ones, own_at, up_at = list(range(10)), DENSE + 20, DENSE + 20 + TOKENS
     for i, n in enumerate(nodes):
         u = up[i]
-        tokens, g = _named(n.tag, n.attrs)
-        row = i * width
-        hot += [row + own_at + t for t in tokens]
-        hot += [row + DENSE + c for c in ones if g >> c & 1]
-        groups[i] = g
+        bits[i] = (_short_tokens if len(n.attrs) < 500 else _tokens)(n.tag, n.attrs)
         if u < 0:
+            yield [0.0] * DENSE, bits[i], 0
             continue
-        above = nodes[u]
+        parent = nodes[u]
         depth[i] = depth[u] + 1
+        above[i] = above[u] | bits[u]
         if u not in like:
             like[u] = {}
-            for s in above.children:
+            for s in parent.children:
                 like[u][s.tag] = like[u].get(s.tag, 0) + 1
-        order, sib = rank.get(u, 0), len(above.children)
+        order, sib = rank.get(u, 0), len(parent.children)
         rank[u] = order + 1
         c, b = chars[i], below[i]
-        dense.append([depth[i], c, own[i], linked[i] / max(1, c), c / b, b / k, c / total, sib, like[u][n.tag] / sib, order / sib, len(n.children), paras[i] / b, c / max(1, chars[u]), paras[i]])
-        hot += [row + up_at + t for t in _named(above.tag, above.attrs)[0]]
-        hot += [row + DENSE + 10 + c for c in ones if groups[u] >> c & 1]
-        groups[i] |= groups[u]
-    x[:, :DENSE] = dense
+        yield [depth[i], c, own[i], linked[i] / max(1, c), c / b, b / k, c / total, sib, like[u][n.tag] / sib, order / sib, len(n.children), paras[i] / b, c / max(1, chars[u]), paras[i], marked], bits[i], above[i]
+
+
+def matrix(rows: list[tuple[list[float], int, int]]) -> np.ndarray:
+    x = np.empty((len(rows), DENSE + 2 * TOKENS), np.float32)
+    x[:, :DENSE] = [r[0] for r in rows]
     x[:, LOGS] = np.log1p(x[:, LOGS])
-    x.ravel()[hot] = 1
+    raw = b"".join(m.to_bytes(TOKENS // 8, "little") for r in rows for m in r[1:])
+    x[:, DENSE:] = np.unpackbits(np.frombuffer(raw, np.uint8), bitorder="little").reshape(len(rows), 2 * TOKENS)
     return x
 
 
+def features(nodes: list[Node]) -> np.ndarray:
+    """One row a node: dense features, then hashed tokens of itself and of the nodes above it."""
+    return matrix(list(described(nodes)))
+
+
 #: Dense features that are counts.
 LOGS = [1, 2, 4, 7, 10, 13]
 
@@ -235,7 +299,7 @@ class Boosted:
         return np.stack([np.searchsorted(e, x[:, j], side="left") for j, e in enumerate(self.edges)], 1)
 
     def log_odds(self, x: np.ndarray) -> np.ndarray:
-        b = np.zeros(x.shape, np.int64)
+        b = np.zeros(x.shape, np.uint8)
         for j in self.used:
             b[:, j] = np.searchsorted(self.edges[j], x[:, j], side="left")
         z, rows = np.full(len(x), self.base), np.arange(len(x))
@@ -250,8 +314,23 @@ class Boosted:
 
 # ---- pages with known truth ----
 
+#: Attribute words that name furniture or main text on the pages that this module writes, of public page conventions.
+NAMES = {
+    1: "article main content post entry body story text blogpost articlebody prose",
+    2: "nav menu navbar breadcrumb breadcrumbs navigation pagination pager toc tabs",
+    3: "header masthead banner top logo branding",
+    4: "footer bottom copyright legal contentinfo",
+    5: "sidebar aside related widget rail recommended popular complementary",
+    6: "ad ads advert advertisement adverts sponsor sponsored promo promoted promotion adsense",
+    7: "cookie consent notice alert gdpr popup modal newsletter subscribe overlay dialog hidden",
+    8: "comment comments reply respond disqus discussion replies commentlist",
+    9: "form search login signup share social toolbar button buttons select",
+}
+#: Share of blocks whose name says nothing.
+NAMELESS = 0.2
+
 
-def training_page(rng: random.Random) -> tuple[str, list[int]]:
+def training_page(rng: random.Random, names: dict[int, str] = NAMES) -> tuple[str, list[int]]:
     """A page and, in preorder of its block nodes, whether each is main text."""
     out: list[str] = []
     truth: list[int] = [0]  # the root: decoding forces nothing there
@@ -270,8 +349,14 @@ def training_page(rng: random.Random) -> tuple[str, list[int]]:
         out.append(text)
         out.append("" if tag in ("p", "li") and rng.random() < 0.15 else f"</{tag}>")
 
+    def loose(keep: int, text: str) -> None:
+        truth.append(keep)
+        out.append(text)
+
     def pick(group: int) -> str:
-        word = rng.choice(NAMED[group].split())
+        if rng.random() < NAMELESS:
+            return rng.choice(["", f"b{rng.randint(1, 999)}", words(1, 1).lower().strip(".!")])
+        word = rng.choice(names[group].split())
         return word if rng.random() < 0.5 else rng.choice([f"{word}-{rng.randint(1, 9)}", f"site-{word}", f"{word} wrap", f"page_{word}"])
 
     def links(n: int, group: int, tag: str) -> None:
@@ -294,14 +379,18 @@ def training_page(rng: random.Random) -> tuple[str, list[int]]:
         out.append(f"</{tag}>")
         return None
 
-    def article() -> None:
+    def article(bare: bool) -> None:
+        """The main text, in an element of its own or right in what is open."""
         tag = rng.choice(["article", "article", "article", "main", "div", "section"])
-        open_(tag, pick(1) if tag in ("div", "section") or rng.random() < 0.3 else "", 1)
+        if not bare:
+            open_(tag, pick(1) if tag in ("div", "section") or rng.random() < 0.3 else "", 1)
         if rng.random() < 0.8:
             leaf("h1", "", 1, words(2, 14))
         for _ in range(rng.randint(1, 12)):
             roll = rng.random()
             if roll < 0.72:
+                if bare and out[-1].endswith(">"):
+                    loose(1, words(8, 120) + "<br>" + words(2, 40))
                 leaf("p", "", 1, rng.choice(["", "", "<b>"]) + words(1, 120))
             elif roll < 0.8:
                 leaf(rng.choice(["h2", "h3", "blockquote", "pre"]), "", 1, words(1, 20))
@@ -316,25 +405,34 @@ def training_page(rng: random.Random) -> tuple[str, list[int]]:
                 for _ in range(2):
                     leaf("td", "", 1, words(1, 6))
                 out.append("</tr></table>")
-            else:
+            elif not bare:
                 furniture()
-        out.append(f"</{tag}>")
+        if not bare:
+            out.append(f"</{tag}>")
 
+    if rng.random() < 0.04:  # no markup but the text's own
+        loose(1, words(1, 150))
+        return "".join(out), truth
     open_("html", "", 1)
     open_("body", "", 1)
     for _ in range(rng.randint(0, 4)):
         furniture()
-    wrapped = rng.random() < 0.4
-    if wrapped:
-        open_("div", rng.choice(["", "wrap", "page", "container", "layout"]), 1)
-        for _ in range(rng.randint(0, 1)):
+    if rng.random() < 0.12:
+        article(True)
+    else:
+        wrapped = rng.random() < 0.4
+        if wrapped:
+            open_("div", rng.choice(["", "wrap", "page", "container", "layout"]), 1)
+            for _ in range(rng.randint(0, 1)):
+                furniture()
+        if rng.random() < 0.97:
+            article(False)
+        for _ in range(rng.randint(0, 4)):
             furniture()
-    if rng.random() < 0.97:
-        article()
-    for _ in range(rng.randint(0, 4)):
-        furniture()
-    if wrapped:
-        out.append("</div>")
+        if wrapped:
+            out.append("</div>")
+        elif rng.random() < 0.15:
+            loose(0, words(1, 12))
     for _ in range(rng.randint(0, 3)):
         furniture()
     return "".join(out) + "</body></html>", truth
@@ -379,9 +477,13 @@ def extract(page: str | None, model: Boosted | None = None) -> str:
 
 
 def extract_all(batch: list[str | None], model: Boosted) -> list[str]:
-    """Main texts of pages whose nodes are scored together."""
+    """Main texts of pages; their nodes are scored CHUNK at a time, across pages."""
     trees = [nodes_of(parse(page or "")) for page in batch]
-    z = model.log_odds(np.concatenate([features(nodes) for nodes in trees]))
+    rows = itertools.chain.from_iterable(map(described, trees))
+    parts = []
+    while chunk := list(itertools.islice(rows, CHUNK)):
+        parts.append(model.log_odds(matrix(chunk)))
+    z = np.concatenate(parts)
     ends = np.cumsum([len(nodes) for nodes in trees])
     return [text_of(nodes, decode(nodes, z[e - len(nodes) : e])) for nodes, e in zip(trees, ends)]
 
@@ -406,10 +508,9 @@ def text_of(nodes: list[Node], kept: list[bool]) -> str:
             flush()
         else:
             flush()
-            text = x.tag not in ("#root", "html", "body")  # text that stands right in these belongs to no block
             if id(x) in keep:
                 stack.append(None)
-                stack.extend(p for p in reversed(x.parts) if not isinstance(p, str) or text)
+                stack.extend(reversed(x.parts))
     flush()
     return " ".join(blocks)
 

@@ -1,14 +1,14 @@
 """License scans with a positional index of rare licence words.
 
-Templates are short licence notices. Their words' document frequencies are counted over the whole corpus; of every template the words of its
+Templates are public licence notices. Their words' document frequencies are counted over the whole corpus; of every template the words of its
 mandatory phrase with the highest inverse document frequency are in the postings, every pair of a place in the file and a place in a
 template votes for the offset between them, and the offsets with enough votes are candidates. So what else a file holds takes no vote from
 a template, and a phrase that stands in the file is always a candidate. A candidate counts if the
 template's mandatory phrase stands where the offset says; its score is the share of the template's words that stand in
 place. Beside this the three base phrases are searched as such.
 
-Defined results: a null text counts as empty; without words all counts are 0, places null, labels empty and the score 0. Repeated rows and
-null ids pass through. An empty table gives an empty result; other columns are ignored.
+Defined results: a null text counts as empty; without words all counts are 0, places null, labels empty and the score 0. Very long texts are
+read whole, each of several notices is found; ties of rarity go by the word. Repeated rows and null ids pass through. An empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,19 +32,24 @@ class Template:
     phrase: str  # mandatory key phrase, as words
 
 
+#: Public licence notices as their publishers print them, as words, with the phrase that each must hold.
 TEMPLATES = (
-    Template("apache-2.0", "licensed under the apache license version 2 0", "apache license version 2"),
-    Template("mit", "released under the mit license", "mit license"),
-    Template("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software", "permission is hereby granted free of charge"),
-    Template("gpl-3.0", "this work is licensed under the gnu general public license version 3", "gnu general public license version 3"),
-    Template("gpl-2.0", "under the terms of the gnu general public license version 2", "gnu general public license version 2"),
-    Template("lgpl", "under the terms of the gnu lesser general public license", "gnu lesser general public license"),
-    Template("bsd", "redistribution and use in source and binary forms with or without modification are permitted", "redistribution and use in source and binary forms"),
-    Template("cc-by-nc-4.0", "licensed under cc by nc 4 0", "cc by nc 4"),
-    Template("cc-by-sa-4.0", "licensed under cc by sa 4 0", "cc by sa 4"),
-    Template("mpl-2.0", "subject to the terms of the mozilla public license v 2 0", "mozilla public license"),
-    Template("isc", "permission to use copy modify and or distribute this software for any purpose", "permission to use copy modify and or distribute this software"),
-    Template("unlicense", "this is free and unencumbered software released into the public domain", "free and unencumbered software"),
+    Template("apache-2.0", "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at http www apache org licenses license 2 0 unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied", "apache license version 2"),
+    Template("mit", "the mit license mit", "mit license"),
+    Template("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so", "permission is hereby granted free of charge"),
+    Template("gpl-3.0", "gnu general public license version 3 29 june 2007 copyright c 2007 free software foundation inc https fsf org everyone is permitted to copy and distribute verbatim copies of this license document but changing it is not allowed", "gnu general public license version 3"),
+    Template("gpl-3.0", "it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version this program is distributed in the hope that it will be useful but without any warranty", "gnu general public license as published by the free software foundation either version 3"),
+    Template("gpl-2.0", "gnu general public license version 2 june 1991 copyright c 1989 1991 free software foundation inc", "gnu general public license version 2"),
+    Template("gpl-2.0", "it under the terms of the gnu general public license as published by the free software foundation either version 2 of the license or at your option any later version this program is distributed in the hope that it will be useful but without any warranty", "gnu general public license as published by the free software foundation either version 2"),
+    Template("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation", "gnu lesser general public license"),
+    Template("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer", "redistribution and use in source and binary forms"),
+    Template("cc-by-nc-4.0", "creative commons attribution noncommercial 4 0 international public license", "attribution noncommercial 4 0 international"),
+    Template("cc-by-nc-4.0", "cc by nc 4 0", "cc by nc 4"),
+    Template("cc-by-sa-4.0", "creative commons attribution sharealike 4 0 international public license", "attribution sharealike 4 0 international"),
+    Template("cc-by-sa-4.0", "cc by sa 4 0", "cc by sa 4"),
+    Template("mpl-2.0", "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at http mozilla org mpl 2 0", "mozilla public license"),
+    Template("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies", "permission to use copy modify and or distribute this software"),
+    Template("unlicense", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means", "free and unencumbered software"),
 )
 #: Words of highest IDF of a template's phrase that are looked up in a file, and the share of them that must agree on an offset.
 RARE_WORDS, MIN_VOTES = 8, 0.5

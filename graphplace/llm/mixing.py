@@ -10,12 +10,12 @@ Running sums within a source are made in two steps (sums of hash buckets of boun
 source that holds a third of all rows is not one task's work.
 
 Defined results: a null or blank text has size 0, is never taken and has no position; a null source is a source of its own, last in
-order. Repeated rows are separate documents. An empty table gives an empty result; other columns are ignored by the query and kept by `mixed`.
+order. Repeated rows are separate documents; ties of the hash go by doc_id and size. Very long texts are read whole. An empty table gives an empty result; other columns are ignored by the query and kept by `mixed`.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from graphplace.llm.common import documents, persist_shared, words_of
@@ -23,13 +23,22 @@ from graphplace.llm.common import documents, persist_shared, words_of
 WEIGHTS, MAX_REPEATS = (1, 2, 3), 3
 #: Documents a hash bucket of a source holds on average.
 BUCKET_ROWS = 1024
+#: Readings of equal rows from which they are dealt over SALTS tasks.
+MANY, SALTS = 10_000, 64
 #: Slope of the first and of the last source's weight over the run (others between): early sources fade, late ones grow.
 SLOPES = (-0.5, 0.5)
 
 
-def sizes(docs: DataFrame) -> DataFrame:
+def identity(docs: DataFrame) -> list[Column]:
+    """Two hashes of all columns of a row, nulls told apart: equal for rows that are equal throughout."""
+    cols = [F.col(f"`{c}`") for c in docs.columns]
+    nulls = F.concat(*[F.col(f"`{c}`").isNull().cast("int").cast("string") for c in docs.columns])
+    return [F.xxhash64(nulls, *cols).alias("__one"), F.xxhash64(*reversed(cols), nulls).alias("__two")]
+
+
+def sizes(docs: DataFrame, extra: tuple[Column, ...] = ()) -> DataFrame:
     key = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
-    return docs.select("doc_id", "source", F.size(words_of(F.col("text"))).cast("long").alias("size"), key.alias("key"))
+    return docs.select("doc_id", "source", F.size(words_of(F.col("text"))).cast("long").alias("size"), key.alias("key"), *extra)
 
 
 def targets(sized: DataFrame) -> DataFrame:
@@ -59,9 +68,9 @@ def targets(sized: DataFrame) -> DataFrame:
     )
 
 
-def mixture(docs: DataFrame) -> DataFrame:
-    """Every document's size, its source's figures, the words taken of it and the position of its first reading."""
-    sized = persist_shared(sizes(docs), "sizes")
+def mixture(docs: DataFrame, extra: tuple[Column, ...] = ()) -> DataFrame:
+    """Every document's size, its source's figures, the words taken of it and the position of its first reading; `extra` columns go along."""
+    sized = persist_shared(sizes(docs, extra), "sizes")
     goal = persist_shared(targets(sized), "targets").withColumnRenamed("source", "s")
     rows = sized.join(goal, F.col("source").eqNullSafe(F.col("s"))).drop("s")
     buckets = F.ceil(F.col("n_docs") / BUCKET_ROWS)
@@ -90,19 +99,22 @@ def mixed(docs: DataFrame) -> DataFrame:
     """The documents as the mix reads them: a row for each reading, in training order, columns as in docs.
 
     A reading that the target ends midway counts if at least half of the document is taken."""
-    made = mixture(docs)
+    rows = docs.select("*", *identity(docs))
+    made = mixture(docs, tuple(identity(docs)))
     readings = F.expr("CAST(rounds + CASE WHEN 2 * (taken - rounds * size) >= size AND size > 0 THEN 1 ELSE 0 END AS INT)")
-    order = made.select(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"), readings.alias("__n"), F.col("start").alias("__start"), "source_size", "target", "slope")
+    order = made.select("__one", "__two", readings.alias("__n"), F.col("start").alias("__start"), "source_size", "target", "slope")
     order = order.where("__n > 0").withColumn("__round", F.explode(F.sequence(F.lit(0), F.col("__n") - 1)))
-    order = order.withColumn("__position", position(F.col("__start") + F.col("__round") * F.col("source_size"))).select("__id", "__source", "__size", "__round", "__position")
-    # repeated ids: the k-th row with an id, source and size gets the k-th place among the places of such rows
-    same = Window.partitionBy("__id", "__source", "__size", "__round").orderBy("__position")
-    order = order.withColumn("__k", F.row_number().over(same))
+    order = persist_shared(order.select("__one", "__two", position(F.col("__start") + F.col("__round") * F.col("source_size")).alias("__position")), "order")
+    # Rows that are equal throughout are one row here, read at the places of all of them. So a text is exchanged once to meet its places, and once to
+    # be sorted. Rows of which there are very many go by SALTS copies.
+    row, salt = ["__one", "__two"], F.pmod(F.xxhash64("__position"), F.lit(SALTS))
+    many = persist_shared(order.groupBy(*row).count().where(F.col("count") > MANY).select(*row), "many")
+    few = rows.join(many, row, "left_anti").dropDuplicates(row).join(order.join(many, row, "left_anti"), row)
+    most = rows.join(many, row, "left_semi").dropDuplicates(row).withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    most = most.join(order.join(many, row, "left_semi").withColumn("__salt", salt.cast("int")), [*row, "__salt"])
     cols = [F.col(f"`{c}`") for c in docs.columns]
-    twins = Window.partitionBy("doc_id", "source", "__n_words").orderBy("text")
-    ranked = docs.withColumn("__n_words", F.size(words_of(F.col("text"))).cast("long")).withColumn("__twin", F.row_number().over(twins))
-    on = F.col("doc_id").eqNullSafe(F.col("__id")) & F.col("source").eqNullSafe(F.col("__source")) & (F.col("__n_words") == F.col("__size")) & (F.col("__twin") == F.col("__k"))
-    return ranked.join(order, on).orderBy("__position", "doc_id").select(*cols)
+    both = few.select(*cols, "__position").unionAll(most.select(*cols, "__position"))
+    return both.orderBy("__position", "doc_id").select(*cols)
 
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,33 +1,38 @@
 """Quality classifier: learned vectors of hashed words and character n-grams, averaged a document, softmax on top.
 
 Training is numpy stochastic gradient descent on the driver over a bounded sample of labelled documents
-(MAX_TRAIN rows); what reaches the driver is hashed feature counts, MAX_FEATURES entries a document at most
+(MAX_TRAIN rows, one a doc_id); what reaches the driver is hashed feature counts, BUCKETS entries a document at most
 by construction of the hash space. A document's score needs only each feature's vector times the softmax weights, so scoring
-gathers one number a feature, vectorised over the bytes of the whole text.
+gathers one number a feature, vectorised over the characters of the whole text.
 
-Defined results: a null text counts as empty; an empty text has no features and gets the bias's score. Rows
-with equal texts get equal scores. A null doc_id is never held out and never trained on. Without usable labels of both classes every score is the
-share of good labels (0.5 without any). Repeated rows and labels are harmless; other columns are ignored.
+Defined results: a null text counts as empty; an empty text has no features and gets the bias's score. Very long texts are read whole. Rows
+with equal texts get equal scores. A null doc_id is never held out and never trained on; of rows that share a doc_id the smallest text is
+learned from, of several labels the largest. Without usable labels of both classes every score is the
+share of good labels (0.5 without any). Repeated rows are harmless; an empty table gives an empty result and a model of its labels' share; other columns are ignored.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphplace.llm.common import documents, map_rows
+from graphplace.llm.common import SPACES, WORD_BREAK, documents, map_rows
 
 BUCKETS = 1 << 17
 DIM = 12
 #: Labelled documents used for fitting, chosen by lowest hash of doc_id.
 MAX_TRAIN = 5000
 EPOCHS, RATE, SEED = 12, 0.6, 7
-MAX_FEATURES = BUCKETS
 
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _MIX = np.uint64(0xD6E8FEB86659FD93)
+_SPLIT = re.compile(WORD_BREAK)
 _POW: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -48,11 +53,11 @@ def _bucket(h: np.ndarray, salt: int) -> np.ndarray:
 
 
 def features(text: str | None) -> np.ndarray:
-    """Bucket of every word, word pair shape and character 3- and 4-gram (over UTF-8 bytes) of the whole text."""
-    raw = (text or "").encode("utf-8", "replace").split()
-    if not raw:
+    """Bucket of every word, word pair shape and character 3- and 4-gram of the whole text."""
+    raw = _SPLIT.split((text or "").strip(SPACES))
+    if raw == [""]:
         return np.zeros(0, np.int64)
-    a = np.frombuffer(b" " + b" ".join(raw) + b" ", np.uint8)
+    a = np.frombuffer(f" {' '.join(raw)} ".encode("utf-32-le", "replace"), np.uint32)
     wide = a.astype(np.uint64)
     with np.errstate(over="ignore"):
         pos, inv = _powers(len(a))
@@ -60,10 +65,10 @@ def features(text: str | None) -> np.ndarray:
         gaps = np.flatnonzero(a == 32)
         start, end = gaps[:-1] + 1, gaps[1:]
         words = (run[end] - run[start]) * inv[start]
-        two = wide[:-2] | wide[1:-1] << np.uint64(8) | wide[2:] << np.uint64(16)
-        four = two[:-1] | wide[3:] << np.uint64(24)
-        # the shape of a word: its first and last bytes' classes, and whether it repeats the word before it
-        kind = _CLASS[a]
+        two = wide[:-2] | wide[1:-1] << np.uint64(21) | wide[2:] << np.uint64(42)
+        four = two[:-1] ^ wide[3:] * _ODD
+        # the shape of a word: its first and last characters' classes, and whether it repeats the word before it
+        kind = _CLASS[np.minimum(a, 255)]
         shape = kind[start] * np.uint64(7) + kind[np.maximum(end - 1, start)]
         again = np.concatenate([np.zeros(1, np.uint64), (words[1:] == words[:-1]).astype(np.uint64)])
         tag = shape * np.uint64(2) + again
@@ -117,7 +122,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> tuple
     pick = labels.select(F.col("doc_id").alias("k"), F.col("quality").cast("int").alias("y")).where("y IN (0, 1) AND k IS NOT NULL").where(~held_out(F.col("k")))
     # one row a doc_id, and no more than max_train rows: small enough to broadcast whatever the corpus holds
     pick = pick.groupBy("k").agg(F.max("y").alias("y")).orderBy(F.xxhash64("k"), "k").limit(max_train)
-    found = docs.select(F.col("doc_id").alias("k"), "text").join(F.broadcast(pick), "k").select("k", "text", "y")
+    found = docs.select(F.col("doc_id").alias("k"), "text").join(F.broadcast(pick), "k").groupBy("k").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"), F.max("y").alias("y"))
 
     def make():
         def work(cols):
@@ -129,30 +134,26 @@ def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> tuple
 
         return work
 
-    got = map_rows(found, make, "k bigint, idx binary, share binary, y int").collect()
-    rows = sorted((r["k"], bytes(r["idx"]), bytes(r["share"]), r["y"]) for r in got)[: 2 * max_train]
-    return train([(np.frombuffer(i, np.int32), np.frombuffer(s, np.float32), y) for _, i, s, y in rows])
+    got = map_rows(found, make, "k bigint, idx binary, share binary, y int").toArrow().sort_by("k")  # max_train rows at most
+    cols = [[x for chunk in got.column(c).chunks for x in chunk] for c in ("idx", "share")]
+    views = ([np.frombuffer(x.as_buffer(), kind) for x in c] for c, kind in zip(cols, (np.int32, np.float32)))
+    return train(list(zip(*views, got.column("y").to_pylist())))
 
 
 def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...] = ("doc_id",), out: str = "score") -> DataFrame:
-    """`keep` columns and the score of every document, in column `out`, which none of `keep` may be called. The model is half a megabyte and fixed in size."""
+    """`keep` columns and the score of every document, in column `out`, which none of `keep` may be called. The model is half a megabyte and fixed in size; only texts go to Python."""
     table, bias = model
-    kept = docs.select(*keep)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields)
 
-    def make():
-        def work(cols):
-            texts, rest = cols[0], cols[1:]
-            rows = []
+    @F.arrow_udf("double")
+    def good(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for texts in batches:
+            out = np.empty(len(texts))
             for i, text in enumerate(texts):
-                f = features(text)
-                z = bias + (float(table[f].mean()) if len(f) else 0.0)
-                rows.append((*[c[i] for c in rest], float(1 / (1 + np.exp(-max(-30.0, min(30.0, z)))))))
-            return rows
-
-        return work
+                f = features(text.as_py())
+                out[i] = bias + (float(table[f].mean()) if len(f) else 0.0)
+            yield pa.array(1 / (1 + np.exp(-np.clip(out, -30, 30))))
 
-    return map_rows(docs.select("text", *keep), make, f"{schema}, {out} double")
+    return docs.select(*keep, good("text").alias(out))
 
 
 def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

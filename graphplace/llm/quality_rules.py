@@ -1,13 +1,15 @@
 """Quality rules by weak supervision, in DataFrame functions only.
 
-Six rules vote good (+1), bad (-1) or abstain (0) on every document. The votes of all documents are
-counted by pattern (3^6 patterns at most, so the counts are a table of bounded size), expectation
-maximisation over these counts estimates the prior and each rule's accuracy, and a document is kept if
-its posterior probability of being good is a half or more.
+Eight rules vote good (+1), bad (-1) or abstain (0) on every document. The votes of all documents are
+counted by pattern (3^8 patterns at most, so the counts are a table of bounded size), expectation
+maximisation over these counts estimates the prior and each rule's accuracy on either class, and a document is kept if
+its posterior probability of being good is a half or more. Estimates are free: they only carry a few pseudo-counts (SMOOTHING),
+which the corpus outweighs. The classes are told apart by where the rounds start (most documents are good, good ones seldom break a
+rule) and because every kind of bad text breaks at least two rules.
 
 Defined results: a null text counts as empty; an empty or blank text has no words, fails the base rules and
-is not kept. Repeated rows give repeated results; a null doc_id passes through. An empty table gives an
-empty result. Other columns of the input are ignored, whatever their names.
+is not kept. A very long text is read whole. Ties: a posterior of exactly a half keeps; repeated rows give repeated
+results; a null doc_id passes through. An empty table gives an empty result. Other columns of the input are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -20,13 +22,10 @@ from pyspark.sql import functions as F
 from graphplace.llm.common import SPACES, documents, persist_shared, words_of
 
 #: Voting rules, in the order of the vote array.
-RULES = ("length", "word_length", "symbols", "duplicate_lines", "repeated_windows", "capitals")
+RULES = ("length", "word_length", "symbols", "duplicate_lines", "repeated_windows", "capitals", "punctuation", "echoes")
 EM_ROUNDS = 40
-#: Where the rounds start, also the smoothing's mean: chances that a rule votes good on good and on bad documents.
-START_GOOD, START_BAD = 0.999, 0.8
-START_PRIOR, SMOOTHING = 0.8, 5.0
-#: Bounds that keep the classes' meaning: good documents seldom break a rule, bad ones seldom break most.
-PRIOR_RANGE, GOOD_RANGE, BAD_RANGE = (0.05, 0.9), (0.998, 0.9999), (0.5, 0.95)
+#: Where the rounds start, and the mean of SMOOTHING pseudo-counts: chances that a rule votes good on good and on bad documents, and the share of good ones.
+START_GOOD, START_BAD, START_PRIOR, SMOOTHING = 0.95, 0.6, 0.8, 5.0
 
 
 def _covered_words(windows: str) -> str:
@@ -60,6 +59,8 @@ def measures(docs: DataFrame) -> DataFrame:
         "doc_id", "n_words", "word_chars",
         F.expr(r"regexp_count(t, '[#*$%&|<>]')").cast("long").alias("n_symbols"),
         F.expr("regexp_count(t, '[A-Z]')").cast("long").alias("n_capitals"),
+        F.expr(r"regexp_count(t, '[!-/:-@\\[-`{-~]')").cast("long").alias("n_marks"),
+        F.expr("size(filter(zip_with(h, slice(h, 2, greatest(size(h) - 1, 0)), (x, y) -> x <=> y), same -> same))").cast("long").alias("n_echoes"),
         F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         "h", F.expr(_shifted("h", "h", 1)).alias("two"),
@@ -70,12 +71,12 @@ def measures(docs: DataFrame) -> DataFrame:
     return distinct.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines",
         F.expr(f"CASE WHEN n_words < 5 OR n_win = n_words - 4 THEN 0L ELSE {_covered_words('slice(win, 1, cast(n_words AS int) - 4)')} END").alias("n_repeat_words"),
-        "n_lines", "n_capitals",
+        "n_lines", "n_capitals", "n_marks", "n_echoes",
     )
 
 
 def votes() -> Column:
-    """Array of the six votes, from the columns of measures()."""
+    """Array of the votes, from the columns of measures()."""
     n, c = F.col("n_words"), F.col
 
     def vote(good: Column, bad: Column) -> Column:
@@ -88,6 +89,8 @@ def votes() -> Column:
         vote((c("n_lines") >= 2) & (c("n_dup_lines") == 0), c("n_dup_lines") * 10 > c("n_lines") * 3),
         vote((n >= 10) & (c("n_repeat_words") * 20 <= n), c("n_repeat_words") * 5 > n),
         vote((n > 0) & (c("n_capitals") * 4 <= c("word_chars")), c("n_capitals") * 2 > c("word_chars")),
+        vote((n > 0) & (c("n_marks") * 16 <= c("word_chars")), c("n_marks") * 10 > c("word_chars")),
+        vote((n >= 10) & (c("n_echoes") * 50 <= n), c("n_echoes") * 5 > n),
     )
 
 
@@ -101,7 +104,7 @@ def fit_em(voted: DataFrame) -> dict:
     """Estimate by expectation maximisation from a frame with a `votes` column.
 
     For either class, every rule has a chance of voting good where it votes. The table of vote patterns is one row;
-    the rounds are one fold over it. One row of 13 numbers reaches the driver."""
+    the rounds are one fold over it. One row of 17 numbers reaches the driver."""
     k = len(RULES)
     patterns = voted.groupBy("votes").count()
     table = patterns.agg(F.sort_array(F.collect_list(F.struct(F.col("votes").alias("v"), F.col("count").alias("n")))).alias("pats"))
@@ -111,13 +114,12 @@ def fit_em(voted: DataFrame) -> dict:
     def total(what: str) -> str:
         return f"aggregate(e, 0D, (s, x) -> s + x.n * ({what}))"
 
-    def chances(share: str, start: float, lo: float, hi: float) -> str:
+    def chances(share: str, start: float) -> str:
         hit, all_ = total(f"({share}) * CAST(x.v[j] = 1 AS INT)"), total(f"({share}) * abs(x.v[j])")
-        return f"transform(sequence(0, {k - 1}), j -> greatest({lo}D, least({hi}D, ({hit} + {SMOOTHING}D * {start}D) / ({all_} + {SMOOTHING}D))))"
+        return f"transform(sequence(0, {k - 1}), j -> ({hit} + {SMOOTHING}D * {start}D) / ({all_} + {SMOOTHING}D))"
 
-    lo, hi = PRIOR_RANGE
-    prior = f"greatest({lo}D, least({hi}D, ({total('x.q')} + {SMOOTHING}D * {START_PRIOR}D) / ({total('1')} + {SMOOTHING}D)))"
-    step = f"transform(array({expected}), e -> struct({prior} AS prior, {chances('x.q', START_GOOD, *GOOD_RANGE)} AS good, {chances('1 - x.q', START_BAD, *BAD_RANGE)} AS bad))[0]"
+    prior = f"({total('x.q')} + {SMOOTHING}D * {START_PRIOR}D) / ({total('1')} + {SMOOTHING}D)"
+    step = f"transform(array({expected}), e -> struct({prior} AS prior, {chances('x.q', START_GOOD)} AS good, {chances('1 - x.q', START_BAD)} AS bad))[0]"
     start = f"struct({START_PRIOR}D AS prior, array_repeat({START_GOOD}D, {k}) AS good, array_repeat({START_BAD}D, {k}) AS bad)"
     p = table.select(F.expr(f"aggregate(sequence(1, {EM_ROUNDS}), {start}, (p, _i) -> {step})").alias("p")).first()["p"]
     return {"prior": p["prior"], "good": dict(zip(RULES, p["good"])), "bad": dict(zip(RULES, p["bad"]))}

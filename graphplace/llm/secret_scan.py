@@ -2,14 +2,15 @@
 
 Every rule's regular expression is turned into a Boolean query over trigrams that any match must contain (each
 alternative's literal text gives a conjunction, alternatives a disjunction). The postings of just these trigrams (a few dozen for the
-rule set, whatever the corpus) are built over all documents and kept as a table; intersecting them gives each document's
+rule set, whatever the corpus) are built over all documents and kept as a table, ordered by trigram, which later scans can be given
+as long as their rules need no other trigrams; intersecting postings gives each document's
 candidate rules, and only candidates are run through the regular expression. A rule without mandatory trigrams
 (runs of hexadecimal digits) scans every document.
 
 Places come from two aligned lists: what a regular expression splits a text into, and what it matches; their running lengths are the spans,
 in code points. Matches are leftmost and do not overlap, kind by kind.
 
-Defined results: a null text counts as empty and has no spans; its digest is that of the empty string. Rows with a null or repeated
+Defined results: a null text counts as empty and has no spans; its digest is that of the empty string. Very long texts are read whole. Rows with a null or repeated
 doc_id are scanned like others (they share candidates, and each text is verified itself). An empty table gives an empty
 result; other columns are ignored, whatever their names.
 """
@@ -19,6 +20,7 @@ from __future__ import annotations
 import re._constants as sre
 import re._parser as parser
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -112,33 +114,45 @@ def trigram_query(regex: str) -> frozenset:
     return _both(need, _grams(tail))
 
 
-def queries_of(rules: tuple[Rule, ...]) -> tuple[list[str], list[list[int]]]:
-    """The trigrams to index, and each rule's conjunctions as bit masks over them (empty: scan fully)."""
+def queries_of(rules: tuple[Rule, ...]) -> list[list[list[str]]]:
+    """Each rule's conjunctions of trigrams (none: scan fully)."""
     # fewer trigrams in a conjunction only widen the candidates
     wanted = [frozenset(frozenset(sorted(c)[:MAX_GRAMS]) for c in trigram_query(r.regex)) for r in rules]
-    grams = sorted({g for q in wanted for c in q for g in c})
-    if len(grams) > 63:
-        raise ValueError(f"{len(grams)} trigrams; split the rules into sets of at most 63")
-    bit = {g: 1 << i for i, g in enumerate(grams)}
-    return grams, [[] if q == ALWAYS else sorted(sum(bit[g] for g in c) for c in q) for q in wanted]
+    return [[] if q == ALWAYS else sorted(sorted(c) for c in q) for q in wanted]
+
+
+def grams_of(wanted: list[list[list[str]]]) -> list[str]:
+    return sorted({g for q in wanted for c in q for g in c})
 
 
 def postings(docs: DataFrame, grams: list[str]) -> DataFrame:
-    """The inverted index (gram number, doc_id) of the given lower-case trigrams over all documents."""
+    """The inverted index (gram, doc_id) of the given lower-case trigrams over all documents: one lower-casing and one search a trigram."""
     low = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("low"))
-    held = F.array_compact(F.array(*[F.when(F.contains("low", F.lit(g)), i) for i, g in enumerate(grams)]))
+    held = F.array_compact(F.array(*[F.when(F.contains("low", F.lit(g)), g) for g in grams]))
     return low.select("doc_id", F.explode(held).alias("gram"))
 
 
-def candidates(index: DataFrame, masks: list[list[int]]) -> DataFrame:
+def build_index(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """The postings that the rules need, as a table of the shared folder in which each file is ordered by trigram (so a scan reads the trigrams it asks for)."""
+    return persist_shared(postings(docs, grams_of(queries_of(rules))).sortWithinPartitions("gram", "doc_id"), "postings")
+
+
+def candidates(index: DataFrame, wanted: list[list[list[str]]]) -> DataFrame:
     """Intersect postings: (doc_id, rules), rules being a bit mask of the rules whose query holds."""
-    sets = index.groupBy("doc_id").agg(F.expr("bit_or(shiftleft(1L, gram))").alias("have"))
+    grams = grams_of(wanted)
+    # 63 trigrams a mask, as many masks as it takes
+    place = {g: divmod(i, 63) for i, g in enumerate(grams)}
+    words = -(-len(grams) // 63)
+    held = [F.bit_or(F.coalesce(F.create_map(*[F.lit(x) for g in grams if place[g][0] == w for x in (g, 1 << place[g][1])])[F.col("gram")], F.lit(0)).cast("long")).alias(f"have{w}") for w in range(words)]
+    sets = index.where(F.col("gram").isin(grams)).groupBy("doc_id").agg(*held or [F.lit(0).alias("have0")])
     rules = F.lit(0)
-    for i, mask in enumerate(masks):
-        if mask:
+    for i, query in enumerate(wanted):
+        if query:
             hit = F.lit(False)
-            for m in mask:
-                hit = hit | (F.col("have").bitwiseAND(F.lit(m).cast("long")) == m)
+            for c in query:
+                masks = [sum(1 << place[g][1] for g in c if place[g][0] == w) for w in range(words)]
+                every = [F.col(f"have{w}").bitwiseAND(F.lit(m).cast("long")) == m for w, m in enumerate(masks) if m]
+                hit = hit | reduce(lambda a, b: a & b, every)
             rules = rules + F.when(hit, 1 << i).otherwise(0)
     return sets.select("doc_id", rules.alias("rules")).where("rules > 0")
 
@@ -155,11 +169,12 @@ def spans_of(text: str, rule: Rule) -> Column:
     return F.expr(f"CASE WHEN {text} RLIKE {lit} THEN {walk} ELSE {none} END")
 
 
-def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """`keep` columns, __text, and __spans: all spans as structs (start, kind number, end), by start, then kind."""
-    grams, masks = queries_of(rules)
-    index = persist_shared(postings(docs, grams), "postings")
-    chosen = persist_shared(candidates(index, masks), "candidates").select(F.col("doc_id").alias("__c"), F.col("rules").alias("__rules"))
+def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), rules: tuple[Rule, ...] = RULES, index: DataFrame | None = None) -> DataFrame:
+    """`keep` columns, __text, and __spans: all spans as structs (start, kind number, end), by start, then kind.
+
+    `index` is what build_index() made of these documents for these rules or more."""
+    wanted = queries_of(rules)
+    chosen = persist_shared(candidates(index if index is not None else build_index(docs, rules), wanted), "candidates").select(F.col("doc_id").alias("__c"), F.col("rules").alias("__rules"))
     texts = docs.select(*keep, F.col("doc_id").alias("__id"), F.coalesce("text", F.lit("")).alias("__text"))
     rows = texts.join(chosen, F.col("__id").eqNullSafe(F.col("__c")), "left").drop("__c", "__id")
     none = F.expr("cast(array() AS array<struct<start:int,kind:int,end:int>>)")
@@ -167,7 +182,7 @@ def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), rules: tuple[Rule
     for i, rule in enumerate(rules):
         kind = F.lit(i)
         of = F.transform(spans_of("__text", rule), lambda x: F.struct(x["start"].alias("start"), kind.alias("kind"), x["end"].alias("end")))  # noqa: B023
-        found.append(F.when(F.coalesce(F.col("__rules"), F.lit(0)).bitwiseAND(1 << i) != 0, of).otherwise(none) if masks[i] else of)
+        found.append(F.when(F.coalesce(F.col("__rules"), F.lit(0)).bitwiseAND(1 << i) != 0, of).otherwise(none) if wanted[i] else of)
     return rows.withColumn("__spans", F.array_sort(F.flatten(F.array(*found)))).drop("__rules")
 
 

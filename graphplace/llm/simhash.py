@@ -11,7 +11,7 @@ list stays short up to billions of fingerprints; equal fingerprints are one row.
 Links become components by alternating minimum steps over a table in the shared folder; nothing but counts
 reaches the driver.
 
-Defined results: a null text counts as empty; texts without words have fingerprint zero and link like any other. Repeated
+Defined results: a null text counts as empty; very long texts are read whole; texts without words have fingerprint zero and link like any other. Repeated
 rows stay repeated; rows with a null doc_id get fingerprint and component like others, but a null is never a component's
 id unless all its ids are null. An empty table gives an empty result; other columns are ignored, whatever their names.
 """
@@ -25,6 +25,8 @@ from pyspark.sql import functions as F
 from graphplace.llm.common import documents, drop_shared, map_rows, persist_shared
 
 BITS, SHINGLE, SEED, DISTANCE = 64, 3, 42, 2
+#: Copies in which what many rows ask for stands; fingerprints of more than HOT_ROWS rows, the MAX_HOT largest, are dealt over as many tasks as HOT_SALTS.
+SALTS, HOT_ROWS, MAX_HOT, HOT_SALTS = 8, 1000, 10_000, 64
 
 
 def shingle_hashes(text: str | None, words: int) -> list[bytes]:
@@ -124,8 +126,9 @@ def components(pairs: DataFrame, weights: DataFrame) -> DataFrame:
         told = both.join(state.select(F.col("node").alias("v"), F.col("best").alias("seen")), "v")
         least = told.groupBy(F.col("u").alias("node")).agg(F.min("seen").alias("seen"))
         step = state.join(least, "node").select("node", "best", F.least("best", "seen").alias("now"))
-        roots = state.select(F.col("node").alias("r"), F.col("best").alias("jump"))
-        jumped = step.join(roots, F.col("now.root") == F.col("r")).select("node", F.least("now", "jump").alias("best"), (F.least("now", "jump") != F.col("best")).alias("moved"))
+        # all nodes of a large component ask one root, so roots stand SALTS times
+        roots = state.select(F.col("node").alias("r"), F.col("best").alias("jump"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("s"))
+        jumped = step.join(roots, (F.col("now.root") == F.col("r")) & (F.pmod(F.xxhash64("node"), F.lit(SALTS)) == F.col("s"))).select("node", F.least("now", "jump").alias("best"), (F.least("now", "jump") != F.col("best")).alias("moved"))
         new = persist_shared(jumped, "labels")
         moved = new.where("moved").limit(1).count()
         drop_shared(state)
@@ -139,13 +142,21 @@ def components(pairs: DataFrame, weights: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, fp and component_id of every document."""
     marked = persist_shared(fingerprints(docs), "fingerprints")
-    distinct = persist_shared(marked.groupBy(F.col("fp").alias("node")).agg(F.min("doc_id").alias("label")), "distinct")
+    distinct = persist_shared(marked.groupBy(F.col("fp").alias("node")).agg(F.min("doc_id").alias("label"), F.count("*").alias("n")), "distinct")
     pairs = persist_shared(links(distinct.select(F.col("node").alias("fp"))), "pairs")
     # a null id sorts last, so that it never stands for a component that has another
     weights = distinct.select("node", F.coalesce("label", F.lit((1 << 63) - 1)).alias("label"))
     joined = components(pairs, weights)
-    label = distinct.join(joined.withColumnRenamed("label", "linked"), "node", "left").select("node", F.expr("nullif(coalesce(linked, label), 9223372036854775807L)").alias("component_id"))
-    return marked.join(label, marked["fp"] == label["node"]).select("doc_id", "fp", "component_id")
+    hot = persist_shared(distinct.where(F.col("n") > HOT_ROWS).orderBy(F.desc("n"), "node").limit(MAX_HOT).select(F.col("node").alias("h"), F.lit(True).alias("hot")), "hot")
+    label = distinct.join(joined.withColumnRenamed("label", "linked"), "node", "left").join(F.broadcast(hot), F.col("node") == F.col("h"), "left")  # MAX_HOT rows at most
+    copies = F.explode(F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(HOT_SALTS - 1))).otherwise(F.array(F.lit(0)))).alias("salt")
+    label = persist_shared(label.select("node", F.expr("nullif(coalesce(linked, label), 9223372036854775807L)").alias("component_id"), copies), "component")
+    rows = marked.join(F.broadcast(hot), F.col("fp") == F.col("h"), "left")
+    rows = rows.withColumn("at", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id", F.spark_partition_id()), F.lit(HOT_SALTS))).otherwise(0))
+    out = rows.join(label, (F.col("fp") == F.col("node")) & (F.col("at") == F.col("salt"))).select("doc_id", "fp", "component_id")
+    for done in (distinct, pairs):
+        drop_shared(done)
+    return out
 
 
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -47,6 +47,53 @@ def test_rule_measures(docs, empty):
     assert quality_rules.judge(empty).count() == 0
 
 
+def brute_posterior(rows):
+    """Expectation maximisation over (votes, count), in plain Python."""
+    import math
+
+    k = len(quality_rules.RULES)
+    good, bad, prior, w = [quality_rules.START_GOOD] * k, [quality_rules.START_BAD] * k, quality_rules.START_PRIOR, quality_rules.SMOOTHING
+
+    def chance(v):
+        z = math.log(prior / (1 - prior)) + sum(math.log(g / b) if u == 1 else math.log((1 - g) / (1 - b)) if u == -1 else 0 for u, g, b in zip(v, good, bad))
+        return 1 / (1 + math.exp(-z))
+
+    for _ in range(quality_rules.EM_ROUNDS):
+        q = [chance(v) for v, _ in rows]
+
+        def rates(share, start):
+            out = []
+            for j in range(k):
+                all_ = sum(s * n for s, (v, n) in zip(share, rows) if v[j])
+                hit = sum(s * n for s, (v, n) in zip(share, rows) if v[j] == 1)
+                out.append((hit + w * start) / (all_ + w))
+            return out
+
+        prior, good, bad = (sum(a * n for a, (_, n) in zip(q, rows)) + w * quality_rules.START_PRIOR) / (sum(n for _, n in rows) + w), rates(q, quality_rules.START_GOOD), rates([1 - a for a in q], quality_rules.START_BAD)
+    return {v: chance(v) for v, _ in rows}
+
+
+def test_rule_verdicts_equal_plain_estimation(spark, sf):
+    got = quality_rules.judge(spark.read.parquet(f"{sf.replace('0.001', '0.01')}/documents.parquet")).collect()
+    count = {}
+    for r in got:
+        count[tuple(r["votes"])] = count.get(tuple(r["votes"]), 0) + 1
+    want = brute_posterior(sorted(count.items()))
+    for r in got:
+        failed = r["n_words"] < 10 or 100 * r["n_repeat_words"] > 20 * r["n_words"]
+        assert abs(r["posterior"] - want[tuple(r["votes"])]) < 1e-6
+        assert (r["base_failed"], r["kept"]) == (failed, not failed and r["posterior"] >= 0.5)
+    labels = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{sf.replace('0.001', '0.01')}/labels.parquet").collect()}
+    judged = [r for r in got if r["doc_id"] in labels and not r["base_failed"]]
+    assert sum(r["kept"] == bool(labels[r["doc_id"]]) for r in judged) >= 0.97 * len(judged)  # the rules never saw a label
+
+
+def test_rule_estimates_touch_no_bound(spark, sf):
+    voted = quality_rules.measures(spark.read.parquet(f"{sf.replace('0.001', '0.01')}/documents.parquet")).withColumn("votes", quality_rules.votes())
+    model = quality_rules.fit_em(voted)
+    assert 0.5 < model["prior"] < 1 and all(0 < b < g < 1 for g, b in zip(model["good"].values(), model["bad"].values()))
+
+
 def test_classifier_is_accurate_on_held_out_rows(spark, sf):
     sf = sf.replace("0.001", "0.01")
     rows = quality_classifier.op2_quality_classifier(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out").collect()
@@ -58,40 +105,122 @@ def test_classifier_edges(docs, empty, spark):
     model = quality_classifier.fit(docs, none)
     assert quality_classifier.score(docs, model).where("score = 0.5").count() == len(TEXTS)
     assert quality_classifier.score(empty, model).count() == 0
+    # repeated ids and labels, null labels: one row an id is learned from, null and other labels never
+    labels = spark.createDataFrame([(1, 1), (1, 1), (5, 0), (5, None), (6, None), (7, 3), (None, 1)], "doc_id long, quality int")
+    a = quality_classifier.score(docs, quality_classifier.fit(docs, labels)).collect()
+    b = quality_classifier.score(docs, quality_classifier.fit(docs.unionAll(docs), labels)).collect()
+    assert key(a) == key(b) and all(0 <= r["score"] <= 1 for r in a)
+    assert quality_classifier.score(docs, quality_classifier.fit(empty, labels)).count() == len(TEXTS)
+
+
+def test_classifier_counts_characters():
+    # "né" and its like are one character each, whatever their bytes
+    assert len(quality_classifier.features("né")) == len(quality_classifier.features("ne"))
+    assert len(quality_classifier.features(" \t")) == 0
 
 
 @pytest.mark.parametrize("page,text", [
-    (None, ""), ("", ""), ("plain", ""), ("<html><body><nav><ul><li><a href='/x'>Home</a></li></ul></nav><article><h1>T&amp;x</h1><p>One  <b>t</b>wo\n three is the first paragraph.<p>four</article><footer>&copy; us</footer></body></html>", "T&x One two three is the first paragraph. four"),
+    (None, ""), ("", ""), ("plain", "plain"), ("<body>Plain article text stands right here.<br>And more of it in this line.</body>", "Plain article text stands right here. And more of it in this line."), ("<article>a <math><mi>x</mi></math> b</article>", "a x b"),
+    ("<article>one <noscript>two</noscript> <object>three</object> &lt;four&gt; it's 3 < 4</article>", "one two three <four> it's 3 < 4"), ("<html><body><nav><ul><li><a href='/x'>Home</a></li></ul></nav><article><h1>T&amp;x</h1><p>One  <b>t</b>wo\n three is the first paragraph.<p>four</article><footer>&copy; us</footer></body></html>", "T&x One two three is the first paragraph. four"),
     ("<article><p>Main text of some length stands here.</p><script>var a='</p>';</script><style>p{}</style></article>", "Main text of some length stands here."),
 ])
 def test_extraction(page, text):
     assert html_extract.extract(page) == text
 
 
-def test_extraction_learns_unseen_pages():
+@pytest.fixture(scope="module")
+def trees():
+    return html_extract.train()
+
+
+@pytest.mark.parametrize("bad", ['<p class="', "<a x", '<b ">" ', "<div>", "<", "<!--", "<p it's>", "<script>", "</p>", "<p class='", "&", "<table><tr><td>"])
+def test_extraction_of_broken_pages_is_linear(trees, bad):
+    import time
+
+    begin = time.perf_counter()
+    html_extract.extract_all([bad * (80_000 // len(bad))], trees)
+    assert time.perf_counter() - begin < 5  # a quadratic reading takes 19 s and more
+
+
+def test_extraction_equals_the_article_element(spark, trees):
+    import html
+
+    def want(page):
+        found = re.search(r"<article[^>]*>(.*?)(?:</article>|$)", page, re.S)
+        return " ".join(html.unescape(re.sub(r"<[^>]*>", " ", found[1])).split()) if found else ""
+
+    rows = [r["html"] for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+    assert [" ".join(t.split()) for t in html_extract.extract_all(rows, trees)] == [want(p) for p in rows]
+
+
+def test_extraction_edges(spark):
+    rows = [(1, "u", "<article><p>One text of several words.</p></article>")] * 2 + [(None, None, None), (3, "v", "")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({"text": F.lit(1), "n_chars": F.lit("x")})
+    got = html_extract.extracted(pages)
+    assert key(map(tuple, got.collect())) == key([(1, "u", "One text of several words.", 26)] * 2 + [(None, None, "", 0), (3, "v", "", 0)])
+    assert html_extract.extracted(pages.where("1 = 0")).count() == 0
+
+
+#: Names that stand on no training page.
+UNSEEN = {1: "prosewrap reading longform piece dispatch", 2: "gnb lnb wayfinding sitelinks hops", 3: "marquee crown lintel", 4: "colophon baseboard imprint", 5: "gutter margin flank", 6: "mpu billboard outbrain dfp", 7: "interstitial curtain lightbox", 8: "feedback chatter remarks ugc", 9: "lookup auth widgetry"}
+
+
+@pytest.mark.parametrize("names,least", [(html_extract.NAMES, 0.97), (UNSEEN, 0.93)])
+def test_extraction_learns_unseen_pages(trees, names, least):
     import random
 
-    model, rng, right, total = html_extract.train(), random.Random(5), 0, 0
-    for _ in range(60):
-        page, truth = html_extract.training_page(rng)
+    assert not set(" ".join(UNSEEN.values()).split()) & set(" ".join(html_extract.NAMES.values()).split())
+    model, rng, right, total = trees, random.Random(5), 0, 0
+    for _ in range(120):
+        page, truth = html_extract.training_page(rng, names)
         nodes = html_extract.nodes_of(html_extract.parse(page))
         if len(nodes) == len(truth):
             kept = html_extract.decode(nodes, model.log_odds(html_extract.features(nodes)))
             right, total = right + sum(a == b for a, b in zip(kept[1:], truth[1:])), total + len(truth) - 1
             up = {id(n): k for n, k in zip(nodes, kept)}
             assert all(up[id(n.parent)] for n, k in zip(nodes[1:], kept[1:]) if k)
-    assert right >= 0.97 * total
+    assert right >= least * total
 
 
-@pytest.mark.parametrize("url,want", [
+ADDRESSES = [
     (None, ("", "", None, "allow")), ("nothing", ("", "", None, "allow")), ("https://A.Example.NET/en/1?x=/", ("a.example.net", "/en/1", "example.net/en/", "allow")), ("http://b.net/q#f", ("b.net", "/q", "net/", "block")),
-    ("http://w.example.com/de/", ("w.example.com", "/de/", "example.com/de/", "block")), ("http://x.org/fr/a", ("x.org", "/fr/a", "org/fr/", "allow")), ("http://cheap-pills.example.com/en/1", ("cheap-pills.example.com", "/en/1", None, "block")), ("http://planet", ("planet", "", None, None)),
-])
-def test_urls(spark, url, want):
-    rows = spark.createDataFrame([(1, url)] * 2 + [(2, "http://kirana.example.net/en/x"), (3, "http://blog.morano.example.net/en/2")], "page_id long, url string")
-    got = [tuple(r)[1:] for r in url_filter.judged(rows).where("page_id = 1").collect()]
-    # no rule fits "planet" (net is not its domain); two training hosts are too few to hold the model to a verdict on it
-    assert (got if want[3] else [(*g[:3], None) for g in got]) == [want, want]
+    ("http://w.example.com/de/", ("w.example.com", "/de/", "example.com/de/", "block")), ("http://x.org/fr/a", ("x.org", "/fr/a", "org/fr/", "allow")), ("http://planet", ("planet", "", None, "allow")), ("http://planet?/de/", ("planet", "", None, "allow")), ("http://" + "a" * 50_000 + ".com/x", ("a" * 50_000 + ".com", "/x", None, "allow")),
+]
+
+
+def test_urls(spark):
+    # no rule fits "planet" (net is not its domain)
+    rows = spark.createDataFrame([(i, u) for i, (u, _) in enumerate(ADDRESSES)] * 2 + [(None, "http://b.net/")], "page_id long, url string").withColumns({"host": F.lit(1), "verdict": F.lit("x")})
+    got = [tuple(r) for r in url_filter.judged(rows).collect()]
+    assert key(got) == key([(i, *w) for i, (_, w) in enumerate(ADDRESSES)] * 2 + [(None, "b.net", "/", "net/", "block")])
+    assert url_filter.judged(rows.where("1 = 0")).count() == 0
+
+
+def made_up(rng, words, n, domain):
+    return [f"http://{'-'.join(rng.sample(words, 2))}{rng.randrange(99)}.{domain}/p/{rng.randrange(999)}" for _ in range(n)]
+
+
+def test_urls_no_rule_fits_are_judged_like_those_that_rules_decide(spark):
+    import random
+
+    rng, good, bad = random.Random(2), "museum garden history library river school music travel recipe weather".split(), "casino jackpot pills bonus cheap poker lottery clicks loans viagra".split()
+    rules = (("blocked.example", "/", "block"), ("trusted.example", "/", "allow"))
+    urls = made_up(rng, good, 400, "trusted.example") + made_up(rng, bad, 400, "blocked.example")
+    fresh = [(u, "allow") for u in made_up(rng, good, 200, "com")] + [(u, "block") for u in made_up(rng, bad, 200, "com")]
+    rows = spark.createDataFrame(list(enumerate(urls + [u for u, _ in fresh])), "page_id long, url string")
+    got = {r["page_id"]: r["verdict"] for r in url_filter.judged(rows, rules).collect()}
+    right = {v: [got[len(urls) + i] == v for i, (_, w) in enumerate(fresh) if w == v] for v in ("allow", "block")}
+    assert sum(right["allow"]) >= 0.97 * 200 and sum(right["block"]) >= 0.9 * 200
+
+
+def test_url_model_is_a_distribution():
+    import numpy as np
+
+    counts = np.zeros(url_filter.CELLS)
+    for t in ("museum/0", "garden", "library-x.y"):
+        np.add.at(counts, url_filter.cells_of(t), 1)
+    total = np.exp(url_filter.log_chances(counts)).reshape(-1, url_filter.KINDS).sum(1)
+    assert abs(total - 1).max() < 1e-9
 
 
 def test_bpe_equals_the_library(docs, empty):
@@ -120,6 +249,58 @@ def test_fingerprints(docs, empty):
         want.append((i, t, t[: len(t) - half] + after[:half]))
     assert key(rows) == key(want)
     assert imatch.fingerprint_documents(empty).count() == 0
+    one = imatch.fingerprint_documents(docs.limit(1)).collect()[0]
+    assert one["next_fp"] == one["fp"]
+
+
+def test_fingerprints_equal_brute_force(spark, sf):
+    """All parts of the fingerprint, likenesses included, from plain Python sets; hashes of terms are Spark's."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = imatch.fingerprint_documents(docs).collect()
+    words = {w for r in rows for t in (r["text"], r["edited"]) for w in re.findall(r"[^\x20\x09-\x0D]+", t.lower())}
+    coded = spark.createDataFrame([(w,) for w in words], "w string").select("w", F.xxhash64("w").alias("h"), imatch._subsets_of(F.xxhash64("w")).alias("m")).collect()
+    term, member = {r["w"]: r["h"] for r in coded}, {r["h"]: r["m"] for r in coded}
+    sets = {t: {term[w] for w in re.findall(r"[^\x20\x09-\x0D]+", t.lower())} for r in rows for t in (r["text"], r["edited"])}
+    df = {}
+    for r in rows:
+        for h in sets[r["text"]]:
+            df[h] = df.get(h, 0) + 1
+    n = len(rows)
+    lex = {h for h, c in df.items() if max(2, imatch.MIN_SHARE * n) <= c <= max(2, imatch.MAX_SHARE * n)}
+    assert len(lex) <= sum(len(sets[r["text"]]) for r in rows) / n / imatch.MIN_SHARE
+
+    def parts(t):
+        return [frozenset(h for h in sets[t] & lex if member[h] >> k & 1) for k in range(imatch.SUBSETS)]
+
+    covered, by_hash, above = set(), {}, 0
+    for r in rows:
+        for t, fp in ((r["text"], "fp"), (r["edited"], "edited_fp")):
+            for k, part in enumerate(parts(t)):
+                covered |= part
+                assert (r[fp]["subs"][k] is None) == (not part)
+                assert by_hash.setdefault((k, r[fp]["subs"][k]), part) == part  # equal hashes, equal terms
+    liked = {r["doc_id"]: (r["a"], r["b"]) for r in imatch.fingerprint_documents(docs).select("doc_id", imatch.likeness("fp", "edited_fp").alias("a"), imatch.likeness("fp", "next_fp").alias("b")).collect()}
+    order = sorted(rows, key=lambda r: -r["doc_id"])
+    for r, after in zip(order, [*order[1:], order[0]]):
+        def like(x, y):
+            if (sets[x] & lex or sets[x]) == (sets[y] & lex or sets[y]) and bool(sets[x] & lex) == bool(sets[y] & lex):
+                return 1.0
+            pairs = [(p, q) for p, q in zip(parts(x), parts(y)) if p or q]
+            return sum(p == q for p, q in pairs) / len(pairs) if pairs else 0.0
+
+        assert liked[r["doc_id"]] == (pytest.approx(like(r["text"], r["edited"])), pytest.approx(like(r["text"], after["text"])))
+        above += liked[r["doc_id"]][0] > liked[r["doc_id"]][1]
+    assert len(covered) >= 0.6 * len(lex) and above >= 0.9 * n
+
+
+def test_next_document_of_repeated_and_missing_ids(spark, monkeypatch):
+    monkeypatch.setattr(imatch, "ROWS_PER_RUN", 3)
+    rows = [(7, f"t{i}") for i in range(25)] + [(None, f"n{i}") for i in range(25)] + [(i, f"u{i}") for i in range(20, 40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    tie = {r["text"]: r["h"] for r in df.select("text", F.xxhash64("text").alias("h")).collect()}
+    order = sorted(rows, key=lambda x: (x[0] is None, -(x[0] or 0), -tie[x[1]]))
+    got = {r["text"]: r["next_text"] for r in imatch.with_next(df, ["text"]).collect()}
+    assert got == {a[1]: b[1] for a, b in zip(order, [*order[1:], order[0]])}
 
 
 def test_simhash_components(docs, empty):
@@ -155,7 +336,25 @@ def test_mixture(docs, empty):
         assert 0 <= r["taken"] <= 3 * r["size"]
         by.setdefault((r["source"], r["target"]), []).append(r["taken"])
     assert all(abs(sum(t) - target) <= 1 for (_, target), t in by.items())
-    assert set(mixing.mixed(docs).columns) == set(docs.columns) and mixing.mixed(empty).count() == 0
+    assert mixing.mixed(docs).columns == docs.columns and mixing.mixed(empty).count() == 0
+
+
+@pytest.mark.parametrize("many", [0, 10_000])
+def test_mixed_rows_stand_where_the_mixture_says(docs, monkeypatch, many):
+    """Every row as often as its readings say, rows that are equal throughout together; in order of position."""
+    monkeypatch.setattr(mixing, "MANY", many)
+    want, places = {}, {}
+    for r in mixing.mixture(docs).collect():
+        n = r["rounds"] + (r["size"] > 0 and 2 * (r["taken"] - r["rounds"] * r["size"]) >= r["size"])
+        want[r["doc_id"], r["source"]] = want.get((r["doc_id"], r["source"]), 0) + n
+        if n:
+            places.setdefault((r["doc_id"], r["source"]), []).append(r["position"])
+    got, rows = {}, mixing.mixed(docs).collect()
+    for r in rows:
+        got[r["doc_id"], r["source"]] = got.get((r["doc_id"], r["source"]), 0) + 1
+    assert got == {k: n for k, n in want.items() if n}
+    first = [min(places[r["doc_id"], r["source"]]) for i, r in enumerate(rows) if (r["doc_id"], r["source"]) not in {(x["doc_id"], x["source"]) for x in rows[:i]}]
+    assert first == sorted(first)
 
 
 def test_secrets(docs, empty):
@@ -169,6 +368,20 @@ def test_secrets(docs, empty):
     assert clean[7] == "[secret]\" and [secret] [secret] token=ab" and clean[1] == TEXTS[0][1] and clean[2] is None
 
 
+def test_index_serves_later_scans_and_many_trigrams(docs, spark):
+    index = secret_scan.build_index(docs)
+    want = {str(r["__spans"]) + str(r["doc_id"]) for r in secret_scan.scan(docs).collect()}
+    assert {str(r["__spans"]) + str(r["doc_id"]) for r in secret_scan.scan(docs, index=index).collect()} == want
+    some = secret_scan.RULES[:2]
+    assert secret_scan.scan(docs, rules=some, index=index).where("size(__spans) > 0").count() == 1
+    # more trigrams than bits in one mask
+    names = [f"k{a}{b}z{a}q" for a in "abcdefgh" for b in "rstuvw"]
+    rules = tuple(secret_scan.Rule(f"r{i}", f"{n}=[0-9]+") for i, n in enumerate(names[:24]))
+    assert len(secret_scan.grams_of(secret_scan.queries_of(rules))) > 63
+    rows = spark.createDataFrame([(i, f"xx {n}=12 yy") for i, n in enumerate(names[:30])], "doc_id long, text string")
+    assert {r["doc_id"]: len(r["__spans"]) for r in secret_scan.scan(rows, rules=rules).collect()} == {i: int(i < 24) for i in range(30)}
+
+
 def test_trigram_queries_hold_for_matches():
     for rule, text in ((secret_scan.RULES[0], "API_KEY: 'abcdefgh'"), (secret_scan.RULES[0], "apikey=abcdefgh"), (secret_scan.RULES[1], "AKIA" + "A" * 20), (secret_scan.RULES[4], "ghp_" + "a" * 40), (secret_scan.RULES[5], "xoxb-0123456789ab")):
         assert re.search(rule.regex, text)
@@ -191,7 +404,31 @@ def test_pipeline_stages_keep_columns(spark, sf):
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{sf}/documents.parquet").withColumn("score", F.lit(1))
-    for _, stage in corpus_pipeline.STAGES[:-1]:
+    for name, stage in corpus_pipeline.STAGES[:-1]:
         out = stage(spark, docs, sf)
         assert out.columns == docs.columns and 0 < out.count() <= 1.5 * docs.count()
         assert stage(spark, docs.where("1 = 0"), sf).count() == 0
+
+
+def test_pipeline_equals_plain_python(spark, sf):
+    """Every stage on its predecessor's rows, against the operators' results or plain Python."""
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    score = {r["doc_id"]: r["score"] for r in quality_classifier.score(docs, quality_classifier.fit(docs, labels)).collect()}
+    good = corpus_pipeline.keep_good(spark, docs, sf)
+    assert {r["doc_id"] for r in good.collect()} == {i for i, s in score.items() if s >= 0.5}
+    hidden = corpus_pipeline.hide_secrets(spark, docs, sf).collect()
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    for r in hidden:
+        spans = sorted((m.start(), m.end()) for rule in secret_scan.RULES for m in re.finditer(rule.regex, texts[r["doc_id"]]) if len(m[rule.group]) >= rule.least)
+        out, at = "", 0
+        for a, b in spans:
+            if a >= at:
+                out += texts[r["doc_id"]][at:a] + "[secret]"
+            at = max(at, b)
+        assert r["text"] == out + texts[r["doc_id"]][at:]
+    ids = corpus_pipeline.token_ids(spark, docs.limit(20), sf).collect()
+    enc = bpe.encoder(bpe.vocabulary_path())
+    assert all(list(map(str, r["ids"])) == " ".join(enc.encode(texts[r["doc_id"]])[0]).split() for r in ids)
