@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -131,23 +134,91 @@ def expand_candidates(node_map: DataFrame, assign: DataFrame) -> DataFrame:
     return node_map.join(assign.select("cluster", F.col("node").alias("host")), "cluster").select("vi_id", "vnode", "host")
 
 
+#: Fabrics shaped as trees are clustered by flow, the others by K-Means.
+TREE_SHAPED = ("pod_clos", "geo_tree")
+
+
 def pick_clusterer(meta: dict) -> str:
-    return "mcl" if meta.get("name") == "pod_clos" else "kmeans"
+    return "mcl" if meta.get("name") in TREE_SHAPED else "kmeans"
 
 
 class ClusterCache:
-    """Assignments kept as tables under a graph's fingerprint, so that a graph is clustered once for all requests."""
+    """Assignments kept as tables under a graph's fingerprint, so that a graph is clustered once for all requests. `seconds` has the time each took."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.kept = spark, {}
+        self.spark, self.kept, self.seconds = spark, {}, {}
 
     def fingerprint(self, g: PropertyGraph) -> str:
         row = g.edges.agg(F.sum(F.xxhash64("u", "v", "bw_cap").bitwiseAND(F.lit((1 << 40) - 1).cast("long"))).alias("h"), F.count("*").alias("n")).first()
         return f"{row['h']}:{row['n']}"
 
-    def get(self, g: PropertyGraph, **kw) -> DataFrame:
-        key = (self.fingerprint(g), tuple(sorted(kw.items())))
+    def get(self, g: PropertyGraph, method: str | None = None, **kw) -> DataFrame:
+        method = method or pick_clusterer(g.meta)
+        key = (self.fingerprint(g), method, tuple(sorted(kw.items())))
         if key not in self.kept:
-            how = kw.pop("method", pick_clusterer(g.meta))
-            self.kept[key] = cut(mcl(g, **kw) if how == "mcl" else kmeans_graph(g, **kw)[0])
+            begin = time.perf_counter()
+            self.kept[key] = cut(mcl(g, **kw) if method == "mcl" else kmeans_graph(g, **kw)[0])
+            self.seconds[key] = time.perf_counter() - begin
         return self.kept[key]
+
+
+_caches: dict[str, ClusterCache] = {}
+
+
+def cluster_once(g: PropertyGraph, **kw) -> DataFrame:
+    """(node, cluster) by the topology rule, from the session's cache."""
+    spark = g.nodes.sparkSession
+    return _caches.setdefault(spark.sparkContext.applicationId, ClusterCache(spark)).get(g, **kw)
+
+
+# ---- clusters of many small request graphs ----
+
+
+def group_request(vi_id: int, vnodes: list[tuple], vedges: list[tuple], method: str, host_cpu: int, max_group_cpu: int | None = None, seed: int = 0) -> list[int]:
+    """A group number per virtual node (id, kind, cpu, mem), by hop distances over the virtual links (id, from, to, bandwidth).
+
+    K-Means with as many centres as the request needs hosts at least, or flow. max_group_cpu cuts larger groups, in order of ids."""
+    import hashlib
+
+    from graphplace.baselines import serial
+
+    n = len(vnodes)
+    at = {v[0]: i for i, v in enumerate(vnodes)}
+    near = np.full((n, n), np.inf)
+    np.fill_diagonal(near, 0)
+    for _, u, v, _ in vedges:
+        near[at[u], at[v]] = near[at[v], at[u]] = 1
+    k = max(1, -(-sum(v[2] for v in vnodes) // max(1, host_cpu)))
+    if k == 1 and not max_group_cpu:
+        return [0] * n
+    if method == "mcl":
+        flow = (near <= 1).astype(float)
+        label = serial.mcl(flow / flow.sum(0), 2, 1.3).tolist()
+    else:
+        order = sorted(range(n), key=lambda i: (hashlib.md5(f"{seed}:{vi_id}.{vnodes[i][0]}".encode()).hexdigest()[:8], vnodes[i][0]))
+        label = serial.kmeans_graph(serial.hop_distances(near), sorted(order[: min(k, n)]))[0].tolist()
+    if max_group_cpu:
+        used: dict[int, tuple[int, int]] = {}
+        for i, v in enumerate(vnodes):
+            piece, cpu = used.get(label[i], (0, 0))
+            if cpu and cpu + v[2] > max_group_cpu:
+                piece, cpu = piece + 1, 0
+            used[label[i]] = (piece, cpu + v[2])
+            label[i] = label[i] * n + piece
+    return label
+
+
+def request_groups(packed: DataFrame, method: str, host_cpu: int, max_group_cpu: int | None = None) -> DataFrame:
+    """Add `vgroup`, an array beside vnodes, to packed requests: every request is clustered on its own, in the task that has its row."""
+    names = packed.columns
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            rows = batch.select(["vi_id", "vnodes", "vedges"]).to_pylist()
+            made = [group_request(r["vi_id"], [tuple(x.values()) for x in r["vnodes"]], [tuple(x.values()) for x in r["vedges"]], method, host_cpu, max_group_cpu) for r in rows]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(made, pa.list_(pa.int64()))], [*names, "vgroup"])
+
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in packed.schema.fields)
+    return packed.mapInArrow(run, f"{fields}, vgroup array<bigint>")

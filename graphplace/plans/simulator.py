@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphplace.baselines import serial
+from graphplace.operators import cluster as cluster_ops
+from graphplace.plans import engine
 from graphplace.plans.iterate import cut
 from graphplace.sources.model import PropertyGraph
 
@@ -27,62 +30,100 @@ def scenario_grid(spark: SparkSession, variants=serial.VARIANTS, seeds=range(1))
     return spark.range(1).select(names).select("scenario", F.explode(F.array(*[F.lit(int(s)) for s in seeds])).alias("seed"))
 
 
-def network_rows(g: PropertyGraph, assign: DataFrame | None = None) -> tuple[list, list]:
-    """The graph for the tasks; refuses graphs beyond MAX_GRAPH_ROWS."""
+def switch_hosts(g: PropertyGraph) -> DataFrame:
+    """Switches that may host virtual switches: the tier next to the servers."""
+    tiers = {r[0] for r in g.nodes.where("kind = 'switch'").select("tier").distinct().collect()}
+    tier = "agg" if "agg" in tiers and "edge" not in tiers else "edge" if "edge" in tiers else None
+    found = g.nodes.where("kind = 'switch'")
+    return found.where(F.col("tier") == tier) if tier else found
+
+
+def network_rows(g: PropertyGraph, assign: DataFrame | None = None) -> tuple[list, list, dict, list]:
+    """Nodes, links, clusters and switches for the tasks; refuses graphs beyond MAX_GRAPH_ROWS."""
     if g.nodes.count() + g.edges.count() > MAX_GRAPH_ROWS:
         raise ValueError("the graph is too large to send whole: split it into cells")
-    nodes = g.nodes.select("node_id", "kind", "tier", "cpu_cap", "mem_cap", "label")
-    nodes = nodes.join(assign.select(F.col("node").alias("node_id"), "cluster"), "node_id", "left") if assign is not None else nodes.withColumn("cluster", F.when(F.col("kind") == "server", F.xxhash64("label")))
-    return [tuple(r) for r in nodes.collect()], [tuple(r) for r in g.edges.select("edge_id", "u", "v", "bw_cap").collect()]
+    nodes = [tuple(r) for r in g.nodes.select("node_id", "cpu_cap", "mem_cap").collect()]
+    links = [tuple(r) for r in g.edges.select("edge_id", "u", "v", "bw_cap").collect()]
+    cluster = {r["node"]: r["cluster"] for r in assign.select("node", "cluster").collect()} if assign is not None else {}
+    return nodes, links, cluster, [r[0] for r in switch_hosts(g).select("node_id").collect()]
+
+
+def cell_of(nodes: list, links: list, cluster: dict, switches: list, cells: int = 1, cell: int = 0) -> engine.Cell:
+    """One cell: all switches, every cells-th server, the links between them."""
+    mine = [n for n in nodes if n[1] == 0 or n[0] % cells == cell]
+    here = {n[0] for n in mine}
+    return engine.Cell(mine, [e for e in links if e[1] in here and e[2] in here], cluster, switches)
+
 
+def serial_network(nodes: list, links: list, cluster: dict, switches: list) -> serial.Network:
+    """The same for the serial baseline."""
+    return serial.Network({i: c for i, c, _ in nodes if c > 0}, {i: m for i, c, m in nodes if c > 0}, {e: (u, v, w) for e, u, v, w in links}, sorted(switches), dict(cluster))
 
-def network(nodes: list, edges: list) -> serial.Network:
-    tiers = {t for _, k, t, *_ in nodes if k == "switch"}
-    tier = "agg" if "agg" in tiers and not tiers & {"edge"} else "edge" if "edge" in tiers else None
-    switches = sorted(n for n, k, t, *_ in nodes if k == "switch" and (tier is None or t == tier))
-    return serial.Network({n: c for n, k, _, c, *_ in nodes if k == "server"}, {n: m for n, k, _, _, m, *_ in nodes if k == "server"}, {e: (u, v, w) for e, u, v, w in edges}, switches, {n: g for n, *_, g in nodes if g is not None})
 
+def clustered(g: PropertyGraph, requests: DataFrame, variants, assign: DataFrame | None = None, max_group_cpu: int | None = None, method: str | None = None) -> tuple[DataFrame | None, DataFrame]:
+    """What the variants need: the network's clusters (found once and kept) and the requests' groups, both by the topology rule."""
+    if any(v[0] in "24" for v in variants) and assign is None:
+        k = {} if cluster_ops.pick_clusterer(g.meta) == "mcl" else {"k": cluster_ops.suggest_k(g.nodes.where("kind = 'server'").count(), mean_size(requests))}
+        assign = cluster_ops.cluster_once(g, **k)
+    if any(v[0] in "34" for v in variants) and "vgroup" not in requests.columns:
+        host = g.nodes.agg(F.max("cpu_cap")).first()[0] or 1
+        requests = cluster_ops.request_groups(requests, method or cluster_ops.pick_clusterer(g.meta), host, max_group_cpu)
+    return assign, requests
 
-def simulate(g: PropertyGraph, requests: DataFrame, variants=serial.VARIANTS, seeds=(0,), assign: DataFrame | None = None, intervals: int = 100, cells: int = 1) -> DataFrame:
+
+def mean_size(requests: DataFrame) -> float:
+    return requests.agg(F.avg(F.size("vnodes"))).first()[0] or 1.0
+
+
+def simulate(g: PropertyGraph, requests: DataFrame, variants=serial.VARIANTS, seeds=(0,), assign: DataFrame | None = None, intervals: int = 100, cells: int = 1, tie: str = "lex", retry_rejected: int = 0, max_group_cpu: int | None = None, baseline: bool = False) -> DataFrame:
     """Raw log of all runs in one table (see the readers below). `requests` as pack() makes them, with a column seed if seeds differ.
 
-    With cells > 1 servers and requests are dealt over cells, which run in parallel with their share of the servers; this departs
-    from the one global order, which measures.mode_gap() shows."""
+    A task runs one (scenario, seed, cell) in exact order. With cells > 1 servers and requests are dealt over cells, which run in parallel with their share of the servers; this departs
+    from the one global order, which measures.mode_gap() shows. baseline=True runs the serial baseline in place of the engine."""
     spark = requests.sparkSession
-    nodes, edges = network_rows(g, assign)
+    assign, requests = clustered(g, requests, variants, assign, max_group_cpu)
+    nodes, links, cluster, switches = network_rows(g, assign)
     grid = scenario_grid(spark, variants, seeds)
     with_seed = requests if "seed" in requests.columns else requests.withColumn("seed", F.lit(int(seeds[0])))
     if "seed" not in requests.columns and len(tuple(seeds)) > 1:
         with_seed = requests.crossJoin(F.broadcast(spark.range(1).select(F.explode(F.array(*[F.lit(int(s)) for s in seeds])).alias("seed"))))  # a row for each seed
     rows = with_seed.join(F.broadcast(grid), "seed").withColumn("cell", F.pmod(F.xxhash64("vi_id"), F.lit(cells)).cast("long"))
+    grouped = "vgroup" in rows.columns
 
     def run(key, part):
         import pyarrow as pa
 
         scenario, seed, cell = (k.as_py() for k in key)
-        mine = [n for n in nodes if n[1] != "server" or n[0] % cells == cell]
-        reqs = part.select(["vi_id", "arrive", "depart", "vm_class", "vnodes", "vedges"]).to_pylist()
-        for r in reqs:
-            r["vnodes"] = [(x["vnode"], x["kind"], x["cpu"], x["mem"]) for x in r["vnodes"]]
-            r["vedges"] = [(x["vedge"], x["vu"], x["vv"], x["bw"]) for x in r["vedges"]]
-        here = {n[0] for n in mine}
-        out = serial.simulate(network(mine, [e for e in edges if e[1] in here and e[2] in here]), reqs, scenario, intervals)
-        made = []
+        reqs = part.select(["vi_id", "arrive", "depart", "vm_class", "vnodes", "vedges", *(["vgroup"] if grouped else [])]).to_pylist()
+        if baseline:
+            for r in reqs:
+                r["vnodes"] = [tuple(x[c] for c in ("vnode", "kind", "cpu", "mem")) for x in r["vnodes"]]
+                r["vedges"] = [tuple(x[c] for c in ("vedge", "vu", "vv", "bw")) for x in r["vedges"]]
+                r["group"] = dict(zip((v[0] for v in r["vnodes"]), r["vgroup"])) if grouped else None
+            out = serial.simulate(serial_network(nodes, links, cluster, switches), reqs, scenario, intervals, retry_rejected)
+        else:
+            out = engine.simulate(cell_of(nodes, links, cluster, switches, cells, cell), [request_of(r) for r in reqs], scenario, intervals, retry_rejected, tie)
+        columns: list[list] = [[] for _ in range(16)]
         for kind, found in out.items():
             for r in found:
-                if kind == "vi_result":
-                    made.append((kind, [r[0], r[1], r[3], int(r[4])], r[2], r[5], r[6]))
-                else:
-                    made.append((kind, list(r), None, None, None))
-        cols = {"scenario": pa.array([scenario] * len(made)), "seed": pa.array([seed] * len(made), pa.int32()), "cell": pa.array([cell] * len(made), pa.int64()), "kind": pa.array([m[0] for m in made])}
-        for j, c in enumerate("abcdefghijkl"):
-            cols[c] = pa.array([m[1][j] if j < len(m[1]) else None for m in made], pa.int64())
-        cols |= {"s": pa.array([m[2] for m in made], pa.string()), "t": pa.array([m[3] for m in made], pa.string()), "x": pa.array([m[4] for m in made], pa.float64())}
-        return pa.table(cols)
+                numbers, texts, x = (r, (None, None), None) if kind != "vi_result" else ((r[0], r[1], r[3], int(r[4])), (r[2], r[5]), r[6])
+                for c, v in zip(columns, (kind, *numbers, *[None] * (12 - len(numbers)), *texts, x)):
+                    c.append(v)
+        n = len(columns[0])
+        types = [pa.string(), *[pa.int64()] * 12, pa.string(), pa.string(), pa.float64()]
+        names = ["kind", *"abcdefghijkl", "s", "t", "x"]
+        return pa.table({"scenario": pa.array([scenario] * n), "seed": pa.array([seed] * n, pa.int32()), "cell": pa.array([cell] * n, pa.int64())} | {k: pa.array(c, t) for k, c, t in zip(names, columns, types)})
 
     return cut(rows.groupBy("scenario", "seed", "cell").applyInArrow(run, LOG_SCHEMA))
 
 
+def request_of(r: dict) -> engine.Request:
+    """A packed request as arrays."""
+    v, e = r["vnodes"], r["vedges"]
+    column = lambda rows, name: np.array([x[name] for x in rows], np.int64)
+    return engine.Request(r["vi_id"], r["arrive"], r["depart"], r["vm_class"], column(v, "vnode"), np.array([x["kind"] == "vm" for x in v]), column(v, "cpu"), column(v, "mem"), column(e, "vedge"), column(e, "vu"), column(e, "vv"), column(e, "bw"), np.array(r.get("vgroup") or [], np.int64))
+
+
 def vi_result(log: DataFrame) -> DataFrame:
     return log.where("kind = 'vi_result'").select("scenario", "seed", F.col("a").alias("vi_id"), F.col("b").cast("int").alias("arrive"), F.col("s").alias("vm_class"), F.col("c").alias("size"), (F.col("d") == 1).alias("accepted"), F.col("t").alias("reason"), F.col("x").alias("ms"))
 
