@@ -34,36 +34,75 @@ def recentre(dist: DataFrame, assign: DataFrame, centres: DataFrame) -> DataFram
     return centres.join(best, "cluster", "left").select("cluster", F.coalesce("new", "center").alias("center"))
 
 
-def kmeans_graph(g: PropertyGraph, k: int, seed: int = 0, dist: DataFrame | None = None, max_iter: int = 20) -> tuple[DataFrame, DataFrame]:
-    """(assign, centres). Without a distance table, assignment searches from the k centres and recentring from the members."""
+def kmeans_graph(g: PropertyGraph, k: int, seed: int = 0, dist: DataFrame | None = None, max_iter: int = 20, distances: str = "apsp", candidates: int | None = None, weight: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    """(assign, centres). The distance is dist(i, j, d), or that of shortest paths by `weight` (hops without).
+
+    distances='apsp' keeps all pairs. 'sssp' searches on demand: from the k centres to assign, from the members to choose new centres; with `candidates`, from
+    so many members of each cluster (lowest hash) and the old centre only, so that no n^2 table is made. Rounds end when centres repeat, or at max_iter, as equal distances could make them cycle."""
     centres = cut(first_centres(g.nodes.select(F.col("node_id").alias("node")), k, seed))
-    table = dist if dist is not None else cut(sssp_many(g, g.nodes.select(F.col("node_id").alias("source"))).select(F.col("source").alias("i"), F.col("node").alias("j"), F.col("dist").alias("d")))
+
+    def search(sources: DataFrame) -> DataFrame:
+        found = sssp_many(g, sources, weight)
+        return found.select(F.col("node").alias("i"), F.col("source").alias("j"), F.col("dist").alias("d"))
+
+    table = dist
+    if dist is None and distances == "apsp":
+        table = cut(search(g.nodes.select(F.col("node_id").alias("source"))))
     assign = None
-    for _ in range(max_iter):
-        assign = cut(assign_nearest(table, centres))
-        new = cut(recentre(table, assign, centres))
+    for turn in range(max_iter):
+        assign = cut(assign_nearest(table if table is not None else search(centres.select(F.col("center").alias("source"))), centres))
+        if table is None:
+            picked = assign
+            if candidates:
+                order = Window.partitionBy("cluster").orderBy(portable_hash(f"{seed}.{turn}", F.col("node")), "node")
+                picked = assign.withColumn("k", F.row_number().over(order)).where(F.col("k") <= candidates).select("node", "cluster").union(centres.select("center", "cluster")).distinct()
+            found = search(picked.select(F.col("node").alias("source")).distinct()).select(F.col("j").alias("i"), F.col("i").alias("j"), "d")
+            new = cut(recentre(found, assign, centres))
+        else:
+            new = cut(recentre(table, assign, centres))
         if new.exceptAll(centres).limit(1).count() == 0:
             break
         centres = new
     return assign, centres
 
 
-def kmeans_points(points: DataFrame, k: int, seed: int = 0, rounds: int = 10) -> DataFrame:
-    """(id, cluster) for points(id, vec), by squared distance to mean centres; sums per dimension are partial aggregates."""
+def kmeans_seeds(g: PropertyGraph, k: int, seeds: range | tuple, dist: DataFrame | None = None) -> DataFrame:
+    """(seed, clusters, smallest, largest, spread): how much the first draw matters; spread is the distance from members to their centres, summed."""
+    table = dist if dist is not None else cut(sssp_many(g, g.nodes.select(F.col("node_id").alias("source"))).select(F.col("source").alias("i"), F.col("node").alias("j"), F.col("dist").alias("d")))
+    rows = None
+    for seed in seeds:
+        assign, centres = kmeans_graph(g, k, seed, table)
+        far = assign.join(F.broadcast(centres), "cluster").join(table, (F.col("node") == F.col("i")) & (F.col("center") == F.col("j")))  # k centres
+        sizes = far.groupBy("cluster").agg(F.count("*").alias("n"), F.sum("d").alias("d")).agg(F.lit(int(seed)).alias("seed"), F.count("*").alias("clusters"), F.min("n").alias("smallest"), F.max("n").alias("largest"), F.sum("d").alias("spread"))
+        rows = sizes if rows is None else rows.unionAll(sizes)
+    return rows
+
+
+def kmeans_points(points: DataFrame, k: int, seed: int = 0, rounds: int = 10, center: str = "mean", metric: str = "euclidean") -> DataFrame:
+    """(id, cluster) for points(id, vec): squared Euclidean or cosine distance to centres that are means, or medoids of the members nearest to the mean.
+
+    Sums per dimension are partial aggregates; an emptied cluster keeps its centre."""
+    def dot(a, b):
+        return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+
     def gap(a, b):
+        if metric == "cosine":
+            return 1 - dot(a, b) / F.sqrt(dot(a, a) * dot(b, b))
         return F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
 
     p = points.select("id", F.transform("vec", lambda x: x.cast("double")).alias("vec"))
     start = p.orderBy(portable_hash(seed, F.col("id")), "id").limit(k)
-    centres = cut(start.select((F.row_number().over(Window.orderBy("id")) - 1).alias("cluster"), F.col("vec").alias("c")))
+    centres = cut(start.select((F.row_number().over(Window.orderBy("id")) - 1).cast("long").alias("cluster"), F.col("vec").alias("c")))
     for i in range(rounds + 1):
         near = p.join(F.broadcast(centres)).groupBy("id").agg(F.min_by("cluster", F.struct(F.round(gap("vec", "c"), 9), "cluster")).alias("cluster"), F.first("vec").alias("vec"))  # k centres
         if i == rounds:
-            return near.select("id", "cluster")
+            break
         means = near.select("cluster", F.posexplode("vec").alias("at", "x")).groupBy("cluster", "at").agg(F.avg("x").alias("x"))
-        new = means.groupBy("cluster").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "x"))), lambda s: s["x"]).alias("c"))
-        centres = cut(new)
-    return near
+        new = means.groupBy("cluster").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "x"))), lambda s: s["x"]).alias("new"))
+        if center == "medoid":
+            new = near.join(F.broadcast(new), "cluster").groupBy("cluster").agg(F.min_by("vec", F.struct(F.round(gap("vec", "new"), 9), "id")).alias("new"))  # k means
+        centres = cut(centres.join(new, "cluster", "left").select("cluster", F.coalesce("new", "c").alias("c")))
+    return near.select("id", "cluster")
 
 
 def suggest_k(servers: int, mean_size: float) -> int:
@@ -120,6 +159,71 @@ def mcl(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similar
     return mcl_assign(m)
 
 
+def mcl_dense(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similarity: Column | None = None, max_iter: int = 60, b: int | None = None) -> DataFrame:
+    """(node, cluster) as mcl(), with the matrix in dense tiles of b by b: products are joins on the inner tile number and numpy multiplication in tasks.
+
+    A column's tiles meet in one task for inflation, so a round is a product, a sum by tile and one map over columns of tiles. Refuses graphs whose dense matrix is out of reach."""
+    from graphplace.operators.csr import prefix_sum
+    from graphplace.operators.paths import MAX_DENSE_NODES, tile_size
+
+    n = g.nodes.count()
+    if n > MAX_DENSE_NODES:
+        raise ValueError(f"{n} nodes: a dense matrix needs n^2 cells; use mcl with keep_top")
+    b = b or tile_size(n)
+    number = cut(prefix_sum(g.nodes.select(F.col("node_id").alias("node"), F.lit(1).cast("long").alias("one")), "node", "one", "at").select("node", "at"))
+    cells = stochastic(g, similarity).join(number.select(F.col("node").alias("i"), F.col("at").alias("row")), "i").join(number.select(F.col("node").alias("j"), F.col("at").alias("col")), "j")
+    cells = cells.select(F.floor(F.col("row") / b).alias("bi"), F.floor(F.col("col") / b).alias("bj"), (F.col("row") % b).alias("x"), (F.col("col") % b).alias("y"), "v")
+    form = "bi long, bj long, tile binary, gap double"
+
+    def table(rows):
+        import pyarrow as pa
+
+        return pa.table({"bi": pa.array([x[0] for x in rows], pa.int64()), "bj": pa.array([x[1] for x in rows], pa.int64()), "tile": pa.array([x[2].tobytes() for x in rows], pa.binary()), "gap": pa.array([x[3] for x in rows], pa.float64())})
+
+    def fill(key, part):
+        t = np.zeros((b, b))
+        t[part["x"].to_numpy(), part["y"].to_numpy()] = part["v"].to_numpy()
+        return table([(key[0].as_py(), key[1].as_py(), t, 1.0)])
+
+    def load(x):
+        return np.frombuffer(x.as_py(), np.float64).reshape(b, b)
+
+    def multiply(batches):
+        for batch in batches:
+            yield from table([(i, j, load(x) @ load(y), 1.0) for i, j, x, y in zip(batch["bi"].to_pylist(), batch["bj"].to_pylist(), batch["ta"], batch["tb"])]).to_batches()
+
+    def inflate_columns(new, old):
+        tiles: dict[int, np.ndarray] = {}
+        for i, t in zip(new["bi"].to_pylist(), new["tile"]):
+            tiles[i] = tiles[i] + load(t) if i in tiles else load(t).copy()
+        up = {i: t**r for i, t in tiles.items()}
+        sums = np.maximum(sum(t.sum(0) for t in up.values()), 1e-300)
+        was = {i: load(t) for i, t in zip(old["bi"].to_pylist(), old["tile"])}
+        column = (new["bj"] if new.num_rows else old["bj"])[0].as_py()
+        return table([(i, column, t / sums, float(np.abs(t / sums - was.get(i, 0)).max())) for i, t in up.items()])
+
+    m = cut(cells.groupBy("bi", "bj").applyInArrow(fill, form))
+    for _ in range(max_iter):
+        product = m
+        for _ in range(p - 1):
+            pairs = product.select("bi", F.col("bj").alias("k"), F.col("tile").alias("ta")).join(m.select(F.col("bi").alias("k"), "bj", F.col("tile").alias("tb")), "k")
+            product = pairs.select("bi", "bj", "ta", "tb").mapInArrow(multiply, form)
+        m = cut(product.groupBy("bj").cogroup(m.groupBy("bj")).applyInArrow(inflate_columns, form))
+        if m.agg(F.max("gap")).first()[0] < eps:
+            break
+
+    def best(key, part):
+        tops = [(i, load(t)) for i, t in sorted(zip(part["bi"].to_pylist(), part["tile"]), key=lambda x: x[0])]
+        whole = np.round(np.concatenate([t for _, t in tops]), 9)
+        rows = np.concatenate([i * b + np.arange(b) for i, _ in tops])
+        import pyarrow as pa
+
+        return pa.table({"col": pa.array(key[0].as_py() * b + np.arange(b)), "row": pa.array(rows[whole.argmax(0)])})
+
+    found = m.groupBy("bj").applyInArrow(best, "col long, row long")
+    return found.join(number.select("node", F.col("at").alias("col")), "col").join(number.select(F.col("node").alias("cluster"), F.col("at").alias("row")), "row").select("node", "cluster")
+
+
 def contract(g: PropertyGraph, assign: DataFrame) -> PropertyGraph:
     """Clusters as nodes with summed capacities; links between clusters merged, those inside dropped."""
     a = assign.select(F.col("node").alias("node_id"), "cluster")

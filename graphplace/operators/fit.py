@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import itertools
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphplace.plans.iterate import cut
@@ -115,6 +115,83 @@ def fit_multi(items: DataFrame, hosts: DataFrame, policy: str = "best") -> DataF
     return pairs.groupBy("item").agg(best.alias("host"))
 
 
+def fit_scored(items: DataFrame, hosts: DataFrame, score: Column, fits: Column, largest: bool = False) -> DataFrame:
+    """(item, host) by a user's score over columns of both sides: the least (or largest) among the hosts where `fits` holds, rounded to 9 digits; ties to the smaller id."""
+    pairs = items.join(hosts, fits, "left")
+    value = F.round(score.cast("double"), 9)
+    best = F.max_by("host", F.struct(value, -F.col("host"))) if largest else F.min_by("host", F.struct(value, "host"))
+    return pairs.groupBy("item").agg(best.alias("host"))
+
+
+def objective(load: float = 0.0, latency: float = 0.0, energy: float = 0.0) -> Column:
+    """A weighted sum to be minimised over hosts(free, cap, hops, active): the load after placing, hops to the request, and hosts that would be switched on."""
+    after = 1 - (F.col("free") - F.col("demand")) / F.col("cap")
+    return load * after + latency * F.col("hops") + energy * F.when(F.col("active"), 0).otherwise(1)
+
+
+def allocate_nodes(vi_nodes: DataFrame, hosts: DataFrame, policy: str = "best", kind_rule: str = "match", cell: str | None = None) -> DataFrame:
+    """(vi_id, vnode, host): path-oblivious allocation of whole requests, one after the other by id, VMs by id; a request of which one VM fits nowhere gets
+    nothing and leaves nothing (host null in all its rows).
+
+    vi_nodes(vi_id, vnode, kind, cpu), hosts(host, kind, free). kind_rule 'match' places VMs on servers and virtual switches on switches, whose demand is 0; 'any' places both
+    anywhere. One row per cell holds the fold, in the JVM; cells run in parallel."""
+    keys = [cell] if cell else []
+    if kind_rule == "match":
+        vms, servers = vi_nodes.where("kind = 'vm'"), hosts.where("kind = 'server'")
+    else:
+        vms, servers = vi_nodes, hosts
+    each = vms.groupBy(*keys, "vi_id").agg(F.array_sort(F.collect_list(F.struct("vnode", F.col("cpu").cast("long").alias("cpu")))).alias("vms"))
+    left = each.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("vi_id", "vms"))).alias("reqs"))
+    right = servers.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("host", "free"))).alias("hs"))
+    both = left.join(right, cell) if cell else left.crossJoin(right)  # one row each
+    better = {"best": "f - t.cpu < b.s", "worst": "f - t.cpu > b.s", "first": "false"}[policy]
+    pick = f"aggregate(a.free, struct(CAST(NULL AS BIGINT) AS s, -1 AS at, 0 AS i), (b, f) -> struct(CASE WHEN f >= t.cpu AND (b.s IS NULL OR {better}) THEN f - t.cpu ELSE b.s END AS s, CASE WHEN f >= t.cpu AND (b.s IS NULL OR {better}) THEN b.i ELSE b.at END AS at, b.i + 1 AS i), b -> b.at)"
+    one = f"""aggregate(r.vms, struct(st.free AS free, true AS ok, CAST(array() AS array<struct<vnode:bigint,at:int>>) AS got),
+        (a, t) -> CASE WHEN NOT a.ok THEN struct(a.free AS free, false AS ok, concat(a.got, array(struct(t.vnode AS vnode, -1 AS at))) AS got) ELSE transform(array({pick}), k -> struct(
+            CASE WHEN k >= 0 THEN transform(a.free, (f, i) -> CASE WHEN i = k THEN f - t.cpu ELSE f END) ELSE a.free END AS free, k >= 0 AS ok, concat(a.got, array(struct(t.vnode AS vnode, k AS at))) AS got))[0] END)"""
+    fold = f"""aggregate(reqs, struct(transform(hs, h -> h.free) AS free, CAST(array() AS array<struct<vi_id:bigint,ok:boolean,got:array<struct<vnode:bigint,at:int>>>>) AS done),
+        (st, r) -> transform(array({one}), x -> struct(CASE WHEN x.ok THEN x.free ELSE st.free END AS free, concat(st.done, array(struct(r.vi_id AS vi_id, x.ok AS ok, x.got AS got))) AS done))[0], st -> st.done)"""
+    rows = both.select(*keys, "hs", F.explode(F.expr(fold)).alias("d")).select(*keys, "hs", "d.vi_id", "d.ok", F.explode("d.got").alias("g"))
+    return rows.select(*keys, "vi_id", F.col("g.vnode").alias("vnode"), F.when(F.col("ok"), F.get(F.col("hs"), F.col("g.at"))["host"]).alias("host"))
+
+
+def fit_waves(items: DataFrame, hosts: DataFrame, policy: str = "worst") -> DataFrame:
+    """(item, host): items fill hosts in waves, so that waves do not grow with hosts. Approximates the serial order; an item ends with null only if it fits no host that is left.
+
+    In a wave the hosts that fit the least demand stand in the policy's order with running sums of what they have free, the items by id with running sums of demand; an item
+    goes to the host in whose stretch it lies whole. Stretches meet in one ordered table, by two-step running sums. A wave that places nothing (every item lies across a border) is followed by one round of proposals."""
+    from graphplace.operators.csr import prefix_sum
+
+    waiting, free, done = cut(items.select("item", F.col("demand").cast("long").alias("demand"))), cut(hosts.select("host", F.col("free").cast("long").alias("free"))), None
+    while True:
+        least, most = waiting.agg(F.min("demand")).first()[0], free.agg(F.max("free")).first()[0]
+        if least is None or most is None or least > most:
+            break
+        open_ = waiting.where(F.col("demand") <= most)
+        # whole-number keys that keep the policy's order: free capacity, then id by place
+        order = Window.partitionBy("free").orderBy("host")
+        fits = free.where(F.col("free") >= least).withColumn("k", F.row_number().over(order))
+        rank = fits.withColumn("key", F.when(F.lit(policy == "worst"), -F.col("free")).otherwise(F.col("free")) * F.lit(1 << 20) + F.col("k"))
+        placed_hosts = prefix_sum(rank, "key", "free", "begin", 1 << 30).select("host", "free", "begin", (F.col("begin") + F.col("free")).alias("end"))
+        placed_items = prefix_sum(open_, "item", "demand", "begin").select("item", "demand", "begin", (F.col("begin") + F.col("demand")).alias("end"))
+        width = max(1, int((free.agg(F.sum("free")).first()[0] or 1) // 64))
+        h = placed_hosts.withColumn("b", F.explode(F.sequence(F.floor(F.col("begin") / width), F.floor((F.col("end") - 1) / width)))).select("b", "host", F.col("begin").alias("hb"), F.col("end").alias("he"))
+        i = placed_items.withColumn("b", F.floor(F.col("begin") / width))
+        won = i.join(h, "b").where("begin >= hb AND `end` <= he").select("item", "host", "demand")
+        won = cut(won)
+        if won.limit(1).count() == 0:
+            choice = fit_isolated_sorted(open_, free, policy).where("host IS NOT NULL").join(open_, "item")
+            used = F.sum("demand").over(Window.partitionBy("host").orderBy("item"))
+            won = cut(choice.withColumn("used", used).join(free, "host").where("used <= free").select("item", "host", "demand"))
+            if won.limit(1).count() == 0:
+                break
+        done = won if done is None else cut(done.unionAll(won))
+        waiting = cut(waiting.join(won, "item", "left_anti"))
+        free = cut(free.join(won.groupBy("host").agg(F.sum("demand").alias("took")), "host", "left").select("host", (F.col("free") - F.coalesce("took", F.lit(0))).alias("free")))
+    out = items.select("item")
+    return out.withColumn("host", F.lit(None).cast("long")) if done is None else out.join(done.select("item", "host"), "item", "left")
+
+
 def fit_step(items: list[tuple[int, int]], hosts: DataFrame, policy: str = "best") -> dict[int, int | None]:
     """Reference: a Spark reduction for each item."""
     taken: dict[int, int] = {}

@@ -239,21 +239,65 @@ def from_blocks(m: DataFrame, number: DataFrame, b: int) -> DataFrame:
     return cells.join(number.select(F.col("node").alias("i"), F.col("at").alias("r")), "r").join(number.select(F.col("node").alias("j"), F.col("at").alias("c")), "c").select("i", "j", "d")
 
 
-def apsp_blocked(g: PropertyGraph, b: int = 64, weight: Column | None = None) -> DataFrame:
-    """(i, j, d) by blocked Floyd-Warshall: for each pivot block, close it, update its row and column, then all else."""
+#: Tiles of a pivot row and column together that are sent whole to every task; beyond, they are joined by exchange.
+PIVOT_BYTES = 64 << 20
+
+
+def tile_size(n: int) -> int:
+    """About four tiles a side, of 64 to 1,024 nodes."""
+    return min(1024, max(64, -(-n // 4)))
+
+
+def apsp_blocked(g: PropertyGraph, b: int | None = None, weight: Column | None = None) -> DataFrame:
+    """(i, j, d) by blocked Floyd-Warshall: for each pivot block, close it, update its row and column, then all else.
+
+    Every tile is a row from the start, so a round updates tiles where they are: each meets one tile of the pivot's column and one of its row, without any grouping."""
+    b = b or tile_size(g.nodes.count())
     tiles, number, blocks = to_blocks(g, b, weight)
-    m = cut(tiles)
+    spark = g.nodes.sparkSession
+    every = spark.range(blocks).select(F.col("id").alias("bi")).join(F.broadcast(spark.range(blocks).select(F.col("id").alias("bj"))))  # blocks^2 rows of numbers
+    m = cut(every.join(tiles, ["bi", "bj"], "left"))
+    near = 2 * blocks * b * b * 8 <= PIVOT_BYTES
+    part = "bi long, bj long, tile binary"
 
-    def leaf(batches):
+    def columns(batch, made):
         import pyarrow as pa
 
-        load, _, closed = _tile_ops(b)
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch["bi"], batch["bj"], pa.array([closed(load(t.as_py())).tobytes() for t in batch["tile"]], pa.binary())], ["bi", "bj", "tile"])
+        return pa.RecordBatch.from_arrays([batch["bi"], batch["bj"], pa.array(made, pa.binary())], ["bi", "bj", "tile"])
+
+    def tile(x):
+        import numpy as np
+
+        return np.full((b, b), np.inf) if x.as_py() is None else _tile_ops(b)[0](x.as_py())
 
     for k in range(blocks):
-        pivot = cut(_quarter(m, (k, k + 1), (k, k + 1)).mapInArrow(leaf, "bi long, bj long, tile binary"))
-        row = cut(block_add(m.where(F.col("bi") == k), block_mul(pivot, m.where(F.col("bi") == k), b), b))
-        col = cut(block_add(m.where(F.col("bj") == k), block_mul(m.where(F.col("bj") == k), pivot, b), b))
-        m = cut(block_add(m, block_mul(col, row, b), b))
+
+        def lines(batches, k=k):
+            import numpy as np
+
+            _, times, closed = _tile_ops(b)
+            for batch in batches:
+                made = []
+                for bi, bj, t, p in zip(batch["bi"].to_pylist(), batch["bj"].to_pylist(), batch["tile"], batch["pivot"]):
+                    p, t = closed(tile(p)), tile(t)
+                    made.append((p if bi == bj == k else np.minimum(t, times(p, t)) if bi == k else np.minimum(t, times(t, p))).tobytes())
+                yield columns(batch, made)
+
+        def rest(batches, k=k):
+            import numpy as np
+
+            _, times, _ = _tile_ops(b)
+            for batch in batches:
+                made = []
+                for bi, bj, t, c, r in zip(batch["bi"].to_pylist(), batch["bj"].to_pylist(), batch["tile"], batch["tc"], batch["tr"]):
+                    c, r = tile(c), tile(r)
+                    made.append((r if bi == k else c if bj == k else np.minimum(tile(t), times(c, r))).tobytes())
+                yield columns(batch, made)
+
+        cross = m.where((F.col("bi") == k) | (F.col("bj") == k))
+        pivot = m.where((F.col("bi") == k) & (F.col("bj") == k)).select(F.col("tile").alias("pivot"))
+        cross = cut(cross.crossJoin(F.broadcast(pivot)).mapInArrow(lines, part))  # one tile
+        col, row = cross.where(F.col("bj") == k).select("bi", F.col("tile").alias("tc")), cross.where(F.col("bi") == k).select("bj", F.col("tile").alias("tr"))
+        col, row = (F.broadcast(col), F.broadcast(row)) if near else (col, row)
+        m = cut(m.join(col, "bi").join(row, "bj").select("bi", "bj", "tile", "tc", "tr").mapInArrow(rest, part))
     return from_blocks(m, number, b)
