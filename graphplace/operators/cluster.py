@@ -148,10 +148,13 @@ def mcl_assign(m: DataFrame) -> DataFrame:
     return m.groupBy(F.col("j").alias("node")).agg(F.max_by("i", F.struct(F.round("v", 9), -F.col("i"))).alias("cluster"))
 
 
-def mcl(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similarity: Column | None = None, max_iter: int = 60, prune_eps: float = 1e-12, keep_top: int | None = None) -> DataFrame:
+def mcl(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similarity: Column | None = None, max_iter: int = 60, prune_eps: float = 1e-12, keep_top: int | None = None, digits: int = 12) -> DataFrame:
+    """(node, cluster). Values are rounded to `digits` every round, so that equal flows stay equal whatever order sums are made in; less than
+    prune_eps is dropped. keep_top bounds a column's length, which large graphs with hubs need."""
     m = cut(stochastic(g, similarity))
     for _ in range(max_iter):
-        new = cut(prune(inflate(expand(m, p), r), prune_eps, keep_top))
+        new = inflate(expand(m, p), r).where(F.col("v") >= prune_eps)
+        new = cut((prune(new, 0.0, keep_top) if keep_top else new).withColumn("v", F.round("v", digits)))
         gap = new.withColumnRenamed("v", "w").join(m, ["i", "j"], "full").agg(F.max(F.abs(F.coalesce("w", F.lit(0.0)) - F.coalesce("v", F.lit(0.0))))).first()[0]
         m = new
         if gap is None or gap < eps:

@@ -45,6 +45,18 @@ def pagerank(g: PropertyGraph, damping: float = 0.85, rounds: int | None = None,
     return rank.select("node", "score")
 
 
+def pagerank_arcs(arcs: DataFrame, **kw) -> DataFrame:
+    """(node, score) of a directed graph arcs(src, dst); nodes without arcs out are dangling."""
+    nodes = arcs.select(F.col("src").alias("node_id")).union(arcs.select("dst")).distinct()
+
+    class Directed:
+        pass
+
+    g = Directed()
+    g.nodes, g.arcs = nodes, lambda: arcs
+    return pagerank(g, **kw)
+
+
 def power_iteration(matrix: DataFrame, rounds: int = 20) -> tuple[DataFrame, float]:
     """Dominant eigenvector (i, x) of matrix(i, j, v), of largest entry 1, and its eigenvalue."""
     x = matrix.select(F.col("j").alias("i")).union(matrix.select("i")).distinct().withColumn("x", F.lit(1.0))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -9,7 +11,7 @@ from graphplace import measures
 from graphplace.baselines import serial
 from graphplace.functions import portable_pick
 from graphplace.operators import cluster, csr, fit, paths, rank
-from graphplace.plans import simulator
+from graphplace.plans import pipeline, simulator
 from graphplace.plans.iterate import cut
 from graphplace.sources import tables, topologies
 from graphplace.sources.tables import table
@@ -129,9 +131,9 @@ def req_tree_sizes(spark, d):
 
 @query("""SELECT o_orderkey AS vi_id, CAST(least(99, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) * 100 // 2404) AS INT) AS arrive, CAST(10 + o_orderkey % 41 AS INT) AS life,
 CAST(count(*) AS BIGINT) AS vms, CAST(sum(CASE WHEN o_orderkey % 2 = 0 THEN 2 ELSE 4 END) AS BIGINT) AS cpu, CAST(sum(CASE WHEN l_linestatus = 'O' THEN 30 ELSE 3 END) AS BIGINT) AS bw
-FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_orderkey < 3000 GROUP BY o_orderkey, o_orderdate""")
+FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_orderkey, o_orderdate""")
 def req_orders(spark, d):
-    meta, nodes, edges = tables.order_requests(spark, d)
+    meta, nodes, edges = tables.order_requests(spark, d, None)
     n = nodes.where("kind = 'vm'").groupBy("vi_id").agg(F.count("*").alias("vms"), F.sum("cpu").alias("cpu"))
     return meta.join(n, "vi_id").join(edges.groupBy("vi_id").agg(F.sum("bw").alias("bw")), "vi_id").select("vi_id", "arrive", "life", "vms", "cpu", "bw")
 
@@ -180,11 +182,35 @@ def pagerank_personal(spark, d):
     return _score(rank.pagerank(tables.geo_tree(spark, d), rounds=10, node_metric=F.col("cpu_cap") + 1))
 
 
-@query("SELECT count(*) AS nodes FROM nation")
+@query(_pagerank_sql(GEO, 40, digits=6).replace("0.15 * j + 0.85 *", "0.5 * j + 0.5 *"))
 def pagerank_converged(spark, d):
-    """Nations by PageRank to convergence; the count of ranked nations."""
-    found = rank.pagerank(tables.geo_tree(spark, d), tol=1e-7)
-    return found.where("node BETWEEN 100 AND 999 AND score > 0").agg(F.count("*").alias("nodes"))
+    """To convergence; the SQL unrolls more rounds than it takes."""
+    return rank.pagerank(tables.geo_tree(spark, d), damping=0.5, tol=1e-9, max_iter=100).select("node", F.round("score", 6).alias("score"))
+
+
+PAGES = """l AS (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages), t AS (SELECT href, 10000000 + row_number() OVER (ORDER BY href) AS id FROM (SELECT DISTINCT href FROM l)),
+arcs AS (SELECT DISTINCT CAST(page_id AS BIGINT) AS src, id AS dst FROM l JOIN t USING (href)), nodes AS (SELECT src AS node_id FROM arcs UNION SELECT dst FROM arcs)"""
+
+
+@query(_pagerank_sql(PAGES, 5))
+def pagerank_dangling(spark, d):
+    """Pages point to their links' targets, which point nowhere: all that reaches them is loose and spread over all nodes."""
+    from pyspark.sql import Window
+
+    links = tables.page_links(spark, d).select(F.col("page_id").cast("long").alias("src"), "href").distinct()
+    targets = links.select("href").distinct().select("href", (10_000_000 + F.row_number().over(Window.orderBy("href"))).cast("long").alias("dst"))  # distinct targets of the site's pages
+    arcs = cut(links.join(targets, "href").select("src", "dst"))
+    return _score(rank.pagerank_arcs(arcs, rounds=5))
+
+
+@query(f"""WITH {GEO}, d AS (SELECT src, count(*) AS n FROM arcs GROUP BY src), x0 AS (SELECT node_id AS i, 1.0::DOUBLE AS x FROM nodes),
+{", ".join(f"y{k} AS MATERIALIZED (SELECT src AS i, sum(x) AS y FROM arcs JOIN x{k} ON dst = i GROUP BY src), x{k + 1} AS MATERIALIZED (SELECT i, y / (SELECT max(abs(y)) FROM y{k}) AS x FROM y{k})" for k in range(12))}
+SELECT i, round(x, 6) AS x, (SELECT round(max(abs(y)), 6) FROM y11) AS value FROM x12""")
+def power_eigen(spark, d):
+    """Dominant eigenvector and eigenvalue of the adjacency matrix after twelve rounds."""
+    m = tables.geo_tree(spark, d).arcs().select(F.col("src").alias("i"), F.col("dst").alias("j"), F.lit(1.0).alias("v"))
+    x, value = rank.power_iteration(m, 12)
+    return x.select("i", F.round("x", 6).alias("x"), F.round(F.lit(value), 6).alias("value"))
 
 
 @query("""WITH l AS (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages),
@@ -206,59 +232,70 @@ def lrc_edges(spark, d):
     return rank.local_capacity_edges(tables.geo_tree(spark, d))
 
 
-@query(f"""WITH {GEO}, used AS (SELECT l_suppkey + 1000 AS node_id, sum(CASE WHEN l_orderkey % 2 = 0 THEN 2 ELSE 4 END) AS used FROM lineitem WHERE l_orderkey < 100 GROUP BY 1), b AS (SELECT src, sum(bw_cap) AS bw FROM arcs GROUP BY src)
-SELECT n.node_id AS node, CAST(greatest(0, cpu_cap - coalesce(used, 0)) * coalesce(bw, 0) AS BIGINT) AS score FROM nodes n LEFT JOIN b ON src = n.node_id LEFT JOIN used ON used.node_id = n.node_id""")
+@query(f"""WITH {GEO}, used AS (SELECT l_suppkey + 1000 AS node_id, sum(CASE WHEN l_orderkey % 2 = 0 THEN 2 ELSE 4 END) AS used FROM lineitem GROUP BY 1), room AS (SELECT CAST(2 * sum(used) AS BIGINT) // count(*) AS cap FROM used), b AS (SELECT src, sum(bw_cap) AS bw FROM arcs GROUP BY src)
+SELECT n.node_id AS node, CAST(greatest(0, CASE WHEN kind = 'server' THEN cap ELSE 0 END - coalesce(used, 0)) * coalesce(bw, 0) AS BIGINT) AS score FROM nodes n CROSS JOIN room LEFT JOIN b ON src = n.node_id LEFT JOIN used ON used.node_id = n.node_id""")
 def lrc_residual(spark, d):
     g = tables.geo_tree(spark, d)
     cpu = F.when(F.col("l_orderkey") % 2 == 0, 2).otherwise(4).cast("long")
-    used = table(spark, d, "lineitem").where("l_orderkey < 100").groupBy((F.col("l_suppkey") + 1000).alias("node_id")).agg(F.sum(cpu).alias("used"))
-    left = g.nodes.join(used, "node_id", "left").withColumn("cpu_cap", F.greatest(F.lit(0).cast("long"), F.col("cpu_cap") - F.coalesce("used", F.lit(0)))).drop("used")
+    used = table(spark, d, "lineitem").groupBy((F.col("l_suppkey") + 1000).alias("node_id")).agg(F.sum(cpu).alias("used"))
+    room = used.agg(F.expr("2 * sum(used) DIV count(*)").alias("cap"))  # one row: twice the mean use
+    left = g.nodes.join(used, "node_id", "left").crossJoin(F.broadcast(room))
+    left = left.withColumn("cpu_cap", F.greatest(F.lit(0).cast("long"), F.when(F.col("kind") == "server", F.col("cap")).otherwise(0) - F.coalesce("used", F.lit(0)))).drop("used", "cap")
     return rank.local_capacity(type(g)(left, g.edges, g.meta))
 
 
 # ---- fits ----
 
-ITEMS = "its AS (SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_suppkey, l_partkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS item, CAST(l_quantity AS BIGINT) AS demand FROM lineitem WHERE l_orderkey < 100), hs AS (SELECT s_suppkey AS host, CAST(500 AS BIGINT) AS free FROM supplier)"
+ITEMS = """its AS (SELECT s_nationkey AS cell, row_number() OVER (PARTITION BY s_nationkey ORDER BY l_orderkey, l_linenumber, l_suppkey, l_partkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS item, CAST(l_quantity AS BIGINT) AS demand FROM lineitem JOIN supplier ON s_suppkey = l_suppkey),
+want AS (SELECT cell, sum(demand) AS d FROM its GROUP BY cell), hs AS (SELECT s_nationkey AS cell, s_suppkey AS host, CAST(3 * d // (4 * count(*) OVER (PARTITION BY s_nationkey)) AS BIGINT) AS free FROM supplier JOIN want ON cell = s_nationkey)"""
 
 
 def _items(spark, d) -> tuple[DataFrame, DataFrame]:
+    """Every line is an item of its supplier's nation; a nation's suppliers have room for three quarters of its demand, in equal shares."""
     from pyspark.sql import Window
 
-    lines = table(spark, d, "lineitem").where("l_orderkey < 100")
-    n = F.row_number().over(Window.orderBy("l_orderkey", *tables.LINE_ORDER)).cast("long")  # a fixture of orders below 100
-    return lines.select(n.alias("item"), F.col("l_quantity").cast("long").alias("demand")), table(spark, d, "supplier").select(F.col("s_suppkey").cast("long").alias("host"), F.lit(500).cast("long").alias("free"))
+    supplier = table(spark, d, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), F.col("s_nationkey").cast("long").alias("cell"))
+    n = F.row_number().over(Window.partitionBy("cell").orderBy("l_orderkey", *tables.LINE_ORDER)).cast("long")
+    items = table(spark, d, "lineitem").join(F.broadcast(supplier), "l_suppkey").select("cell", n.alias("item"), F.col("l_quantity").cast("long").alias("demand"))
+    want = items.groupBy("cell").agg(F.sum("demand").alias("d"))
+    hosts = supplier.withColumn("k", F.count("*").over(Window.partitionBy("cell"))).join(want, "cell")
+    return items, hosts.select("cell", F.col("l_suppkey").cast("long").alias("host"), F.expr("3 * d DIV (4 * k)").cast("long").alias("free"))
 
 
 def _fold_sql(pick: str) -> str:
-    return f"""WITH RECURSIVE {ITEMS}, h AS (SELECT list(host ORDER BY host) AS hosts, list(free ORDER BY host) AS free FROM hs),
-fold AS (SELECT CAST(0 AS BIGINT) AS item, hosts, free, CAST(NULL AS BIGINT) AS host FROM h
-  UNION ALL SELECT n.item, hosts, list_transform(n.free, lambda f, i: CASE WHEN i = n.at THEN f - n.demand ELSE f END), CASE WHEN n.at IS NULL THEN NULL ELSE hosts[n.at] END
-  FROM (SELECT its.item, its.demand, fold.hosts, fold.free, list_position(fold.free, {pick}(list_filter(fold.free, lambda f: f >= its.demand))) AS at FROM fold JOIN its ON its.item = fold.item + 1) n)
-SELECT item, host FROM fold WHERE item > 0"""
+    return f"""WITH RECURSIVE {ITEMS}, h AS (SELECT cell, list(host ORDER BY host) AS hosts, list(free ORDER BY host) AS free FROM hs GROUP BY cell),
+fold AS (SELECT cell, CAST(0 AS BIGINT) AS item, hosts, free, CAST(NULL AS BIGINT) AS host FROM h
+  UNION ALL SELECT n.cell, n.item, hosts, list_transform(n.free, lambda f, i: CASE WHEN i = n.at THEN f - n.demand ELSE f END), CASE WHEN n.at IS NULL THEN NULL ELSE hosts[n.at] END
+  FROM (SELECT its.cell, its.item, its.demand, fold.hosts, fold.free, list_position(fold.free, {pick}(list_filter(fold.free, lambda f: f >= its.demand))) AS at FROM fold JOIN its ON its.cell = fold.cell AND its.item = fold.item + 1) n)
+SELECT cell, item, host FROM fold WHERE item > 0"""
 
 
 @query(_fold_sql("list_min"))
 def fit_best_fold(spark, d):
-    return fit.fit_fold(*_items(spark, d), "best")
+    return fit.fit_fold(*_items(spark, d), "best", "cell")
 
 
 @query(_fold_sql("list_max"))
 def fit_worst_fold(spark, d):
-    return fit.fit_fold(*_items(spark, d), "worst")
+    return fit.fit_fold(*_items(spark, d), "worst", "cell")
 
 
 @query(_fold_sql("list_min"))
 def fit_best_cells(spark, d):
-    items, hosts = _items(spark, d)
-    return fit.fit_cells(items.withColumn("cell", F.lit(0)), hosts.withColumn("cell", F.lit(0)), "best").select("item", "host")
+    return fit.fit_cells(*_items(spark, d), "best").select("cell", "item", "host")
+
+
+@query(_fold_sql("list_max"))
+def fit_worst_cells(spark, d):
+    return fit.fit_cells(*_items(spark, d), "worst").select("cell", "item", "host")
 
 
-HOST_FREE = "hosts AS (SELECT s_suppkey AS host, CAST(greatest(0, floor(s_acctbal)) AS BIGINT) AS free FROM supplier), items AS (SELECT o_orderkey AS item, CAST(floor(o_totalprice / 40) AS BIGINT) AS demand FROM orders WHERE o_orderkey < 3000)"
+HOST_FREE = "hosts AS (SELECT s_suppkey AS host, CAST(greatest(0, floor(s_acctbal)) AS BIGINT) AS free FROM supplier), items AS (SELECT o_orderkey AS item, CAST(floor(o_totalprice / 40) AS BIGINT) AS demand FROM orders)"
 
 
 def _free_hosts(spark, d):
     hosts = table(spark, d, "supplier").select(F.col("s_suppkey").alias("host"), F.greatest(F.lit(0), F.floor("s_acctbal")).cast("long").alias("free"))
-    return table(spark, d, "orders").where("o_orderkey < 3000").select(F.col("o_orderkey").alias("item"), F.floor(F.col("o_totalprice") / 40).cast("long").alias("demand")), hosts
+    return table(spark, d, "orders").select(F.col("o_orderkey").alias("item"), F.floor(F.col("o_totalprice") / 40).cast("long").alias("demand")), hosts
 
 
 def _isolated_sql(order: str) -> str:
@@ -290,17 +327,28 @@ def fit_random_isolated(spark, d):
     return fit.fit_isolated(*_free_hosts(spark, d), "random")
 
 
-@query("""WITH hosts AS (SELECT p_partkey AS host, CAST(p_size AS BIGINT) AS cpu_free, CAST(floor(p_retailprice) AS BIGINT) AS mem_free FROM part WHERE p_partkey < 200), items AS (SELECT o_orderkey AS item, CAST(1 + o_orderkey % 60 AS BIGINT) AS cpu, CAST(floor(o_totalprice / 400) AS BIGINT) AS mem FROM orders WHERE o_orderkey < 2000),
+@query("""WITH hosts AS (SELECT p_partkey AS host, CAST(p_size AS BIGINT) AS cpu_free, CAST(floor(p_retailprice) AS BIGINT) AS mem_free FROM part), items AS (SELECT o_orderkey AS item, CAST(1 + o_orderkey % 60 AS BIGINT) AS cpu, CAST(floor(o_totalprice / 400) AS BIGINT) AS mem FROM orders),
 r AS (SELECT item, host, row_number() OVER (PARTITION BY item ORDER BY cpu_free - cpu, mem_free - mem, host) AS k FROM items LEFT JOIN hosts ON cpu <= cpu_free AND mem <= mem_free) SELECT item, host FROM r WHERE k = 1""")
 def fit_multi_resource(spark, d):
-    hosts = table(spark, d, "part").where("p_partkey < 200").select(F.col("p_partkey").alias("host"), F.col("p_size").cast("long").alias("cpu_free"), F.floor("p_retailprice").cast("long").alias("mem_free"))
-    items = table(spark, d, "orders").where("o_orderkey < 2000").select(F.col("o_orderkey").alias("item"), (1 + F.col("o_orderkey") % 60).alias("cpu"), F.floor(F.col("o_totalprice") / 400).cast("long").alias("mem"))
+    hosts = table(spark, d, "part").select(F.col("p_partkey").alias("host"), F.col("p_size").cast("long").alias("cpu_free"), F.floor("p_retailprice").cast("long").alias("mem_free"))
+    items = table(spark, d, "orders").select(F.col("o_orderkey").alias("item"), (1 + F.col("o_orderkey") % 60).alias("cpu"), F.floor(F.col("o_totalprice") / 400).cast("long").alias("mem"))
     return fit.fit_multi(items, hosts)
 
 
 @query()
 def fit_rounds(spark, d):
-    return fit.fit_rounds(*_items(spark, d), "worst")
+    """All lines onto all suppliers, in waves of proposals."""
+    items, hosts = _items(spark, d)
+    return fit.fit_waves(items.select((F.col("cell") * 100_000_000 + F.col("item")).alias("item"), "demand"), hosts.drop("cell"), "worst")
+
+
+@query("""WITH hosts AS (SELECT s_suppkey AS host, CAST(greatest(1, floor(s_acctbal)) AS DOUBLE) AS cap, s_nationkey % 5 AS hops, s_suppkey % 3 = 0 AS active FROM supplier), items AS (SELECT o_orderkey AS item, CAST(floor(o_totalprice / 40) AS BIGINT) AS demand FROM orders),
+r AS (SELECT item, host, round(demand / cap + 0.25 * hops + CASE WHEN active THEN 0 ELSE 0.5 END, 9) AS score FROM items LEFT JOIN hosts ON demand <= cap) SELECT item, arg_min(host, (score, host)) AS host FROM r GROUP BY item""")
+def fit_objective(spark, d):
+    """Load, latency and energy as one weighted score."""
+    hosts = table(spark, d, "supplier").select(F.col("s_suppkey").alias("host"), F.greatest(F.lit(1), F.floor("s_acctbal")).cast("double").alias("cap"), (F.col("s_nationkey") % 5).alias("hops"), (F.col("s_suppkey") % 3 == 0).alias("active")).withColumn("free", F.col("cap"))
+    items = table(spark, d, "orders").select(F.col("o_orderkey").alias("item"), F.floor(F.col("o_totalprice") / 40).cast("long").alias("demand"))
+    return fit.fit_scored(items, hosts, fit.objective(load=1.0, latency=0.25, energy=0.5), F.col("demand") <= F.col("free"))
 
 
 # ---- paths ----
@@ -364,7 +412,7 @@ def apsp_kleene(spark, d):
 
 @query(ALL_PAIRS)
 def apsp_blocked_fw(spark, d):
-    return paths.apsp_blocked(tables.geo_tree(spark, d), 64)
+    return paths.apsp_blocked(tables.geo_tree(spark, d))
 
 
 @query(f"WITH {GEO}, m AS (SELECT i, j, min(d) AS d FROM (SELECT src AS i, dst AS j, 1 AS d FROM arcs UNION ALL SELECT node_id, node_id, 0 FROM nodes) GROUP BY i, j) SELECT a.i, b.j, CAST(min(a.d + b.d) AS BIGINT) AS d FROM m a JOIN m b ON a.j = b.i GROUP BY a.i, b.j")
@@ -405,9 +453,41 @@ def kmeans_geo(spark, d):
     return cluster.kmeans_graph(tables.geo_tree(spark, d), 5, 0)[0]
 
 
+@query(_kmeans_sql(6))
+def kmeans_on_demand(spark, d):
+    """As kmeans_geo, with searches from centres and members in place of all pairs."""
+    return cluster.kmeans_graph(tables.geo_tree(spark, d), 5, 0, distances="sssp")[0]
+
+
 @query()
+def kmeans_seed_spread(spark, d):
+    """How much the first draw matters: ten seeds."""
+    return cluster.kmeans_seeds(tables.geo_tree(spark, d), 5, range(10))
+
+
+def _points_sql(rounds: int, k: int = 8) -> str:
+    gap = "round(list_sum(list_transform(list_zip(vec, c), lambda z: (z[1] - z[2]) * (z[1] - z[2]))), 9)"
+    ctes = ["p AS (SELECT CAST(vec_id AS BIGINT) AS id, CAST(embedding AS DOUBLE[]) AS vec FROM embeddings)",
+            f"c0 AS (SELECT row_number() OVER (ORDER BY id) - 1 AS cluster, vec AS c FROM (SELECT * FROM p ORDER BY ('0x' || substr(md5('0:' || id), 1, 8))::BIGINT, id LIMIT {k}))"]
+    for i in range(rounds + 1):
+        ctes.append(f"a{i} AS MATERIALIZED (SELECT id, any_value(vec) AS vec, arg_min(cluster, (g, cluster)) AS cluster FROM (SELECT id, vec, cluster, {gap} AS g FROM p, c{i}) GROUP BY id)")
+        ctes.append(f"c{i + 1} AS MATERIALIZED (SELECT cluster, list(x ORDER BY pos) AS c FROM (SELECT cluster, pos, avg(x) AS x FROM (SELECT cluster, unnest(vec) AS x, generate_subscripts(vec, 1) AS pos FROM a{i}) GROUP BY 1, 2) GROUP BY cluster)")
+    return f"WITH {', '.join(ctes)} SELECT id, CAST(cluster AS BIGINT) AS cluster FROM a{rounds}"
+
+
+def _points(spark, d):
+    return table(spark, d, "embeddings").select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").alias("vec"))
+
+
+@query(_points_sql(5))
 def kmeans_points(spark, d):
-    return cluster.kmeans_points(table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("vec")), 8, rounds=5)
+    return cluster.kmeans_points(_points(spark, d), 8, rounds=5).select("id", F.col("cluster").cast("long").alias("cluster"))
+
+
+@query()
+def kmeans_medoids(spark, d):
+    """Cosine distance, centres that are points."""
+    return cluster.kmeans_points(_points(spark, d), 8, rounds=5, center="medoid", metric="cosine")
 
 
 MCL0 = "m0 AS (SELECT i, j, v / sum(v) OVER (PARTITION BY j) AS v FROM (SELECT src AS i, dst AS j, 1.0::DOUBLE AS v FROM arcs UNION ALL SELECT node_id, node_id, 1.0 FROM nodes))"
@@ -429,11 +509,27 @@ def mcl_inflate(spark, d):
     return cluster.inflate(cluster.expand(cluster.stochastic(tables.geo_tree(spark, d))), 1.5).select("i", "j", F.round("v", 9).alias("v"))
 
 
-@query()
+def _mcl_sql(rounds: int, r: float = 1.5) -> str:
+    ctes = [GEO, MCL0]
+    for i in range(rounds):
+        ctes.append(f"x{i} AS MATERIALIZED (SELECT a.i, b.j, pow(sum(a.v * b.v), {r}) AS v FROM m{i} a JOIN m{i} b ON a.j = b.i GROUP BY a.i, b.j)")
+        ctes.append(f"n{i} AS MATERIALIZED (SELECT i, j, v / sum(v) OVER (PARTITION BY j) AS v FROM x{i})")
+        ctes.append(f"m{i + 1} AS MATERIALIZED (SELECT i, j, round(v, 12) AS v FROM n{i} WHERE v >= 1e-12)")
+    return f"WITH {', '.join(ctes)} SELECT j AS node, arg_max(i, (round(v, 9), -i)) AS cluster FROM m{rounds} GROUP BY j"
+
+
+@query(_mcl_sql(40))
 def mcl_geo(spark, d):
+    """To convergence; the SQL unrolls more rounds than it takes."""
     return cluster.mcl(tables.geo_tree(spark, d), r=1.5)
 
 
+@query(_mcl_sql(40))
+def mcl_dense(spark, d):
+    """The same with dense tiles."""
+    return cluster.mcl_dense(tables.geo_tree(spark, d), r=1.5)
+
+
 @query()
 def mcl_pruned(spark, d):
     return cluster.mcl(tables.geo_tree(spark, d), r=1.5, keep_top=20, prune_eps=1e-6)
@@ -450,20 +546,37 @@ def contract_nation(spark, d):
     return cluster.contract(g, _nations(g)).edges.select("u", "v", "bw_cap")
 
 
-@query("SELECT l_orderkey AS vi_id, CAST(l_linenumber AS BIGINT) AS vnode, s2.s_suppkey + 1000 AS host FROM (SELECT DISTINCT l_orderkey, l_linenumber, s_nationkey FROM lineitem JOIN supplier ON s_suppkey = l_suppkey WHERE l_orderkey < 200) x JOIN supplier s2 ON s2.s_nationkey = x.s_nationkey")
+@query(f"WITH {GEO} SELECT CASE WHEN tier = 'core' THEN node_id ELSE 100 + try_cast(label AS BIGINT) END AS node_id, CAST(sum(cpu_cap) AS BIGINT) AS cpu_cap, CAST(13 * sum(cpu_cap) AS BIGINT) AS mem_cap, count(*) AS members FROM nodes GROUP BY 1")
+def contract_capacity(spark, d):
+    g = tables.geo_tree(spark, d)
+    return cluster.contract(g, _nations(g)).nodes.select("node_id", "cpu_cap", "mem_cap", F.col("label").cast("long").alias("members"))
+
+
+@query("SELECT l_orderkey AS vi_id, CAST(l_linenumber AS BIGINT) AS vnode, s2.s_suppkey + 1000 AS host FROM (SELECT DISTINCT l_orderkey, l_linenumber, s_nationkey FROM lineitem JOIN supplier ON s_suppkey = l_suppkey) x JOIN supplier s2 ON s2.s_nationkey = x.s_nationkey")
 def expand_nation(spark, d):
     g = tables.geo_tree(spark, d)
-    lines = table(spark, d, "lineitem").where("l_orderkey < 200").join(table(spark, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey"))
+    lines = table(spark, d, "lineitem").join(table(spark, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey"))
     chosen = lines.select(F.col("l_orderkey").alias("vi_id"), F.col("l_linenumber").cast("long").alias("vnode"), (100 + F.col("s_nationkey")).cast("long").alias("cluster")).distinct()
     return cluster.expand_candidates(chosen, _nations(g).where("node >= 1000"))
 
 
 # ---- placement and simulation ----
 
+_logs: dict = {}
 
-def run_log(spark, d, variants=serial.VARIANTS, seeds=(0,), cells: int = 1) -> DataFrame:
-    requests = cut(simulator.pack(*tables.order_requests(spark, d)))
-    return simulator.simulate(tables.geo_tree(spark, d), requests, variants, seeds, cells=cells)
+
+def run_log(spark, d, variants=serial.VARIANTS, seeds=(0,), cells: int = 1, baseline: bool = False) -> DataFrame:
+    """The log of the stand-in workload, each variant run once a session and kept as a table of the shared folder."""
+    key = lambda v: (spark.sparkContext.applicationId, d, v, tuple(seeds), cells, baseline)
+    missing = tuple(v for v in variants if key(v) not in _logs)
+    if missing:
+        requests = cut(simulator.pack(*tables.order_requests(spark, d)))
+        log = simulator.simulate(tables.geo_tree(spark, d), requests, missing, seeds, cells=cells, baseline=baseline)
+        _logs.update({key(v): log for v in missing})
+    found = []
+    for log in {id(_logs[key(v)]): _logs[key(v)] for v in variants}.values():
+        found.append(log.where(F.col("scenario").isin([v for v in variants if _logs[key(v)] is log])))
+    return reduce(DataFrame.unionAll, found)
 
 
 def _strategy(name: str):
@@ -474,8 +587,19 @@ def _strategy(name: str):
     return f
 
 
+def _batch(name: str):
+    def f(spark, d):
+        """One batch of all requests, by kernels only."""
+        return pipeline.strategy(name)(tables.geo_tree(spark, d), cut(simulator.pack(*tables.order_requests(spark, d)))).results()
+
+    f.__name__ = "batch_" + name.lower().replace("-", "_")
+    return f
+
+
 for _v in serial.VARIANTS:
     query()(_strategy(_v))
+for _v in ("1-BF", "1-WF", "2-WFBF", "3-WF", "4-WFBF"):
+    query()(_batch(_v))
 
 
 @query()
@@ -488,10 +612,44 @@ def alloc_graph_wf(spark, d):
     return simulator.link_map(run_log(spark, d, ("1-WF",)))
 
 
-@query(_isolated_sql("free, host"))
+# Requests without paths: VMs of all orders, cells by nation of the order's customer; a request that does not fit whole leaves nothing.
+ALLOC = """vms AS (SELECT c_nationkey AS cell, o_orderkey AS vi_id, row_number() OVER (PARTITION BY o_orderkey ORDER BY l_linenumber, l_suppkey, l_partkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS vnode,
+    CAST(CASE WHEN o_orderkey % 2 = 0 THEN 2 ELSE 4 END AS BIGINT) AS cpu FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey),
+its AS (SELECT *, row_number() OVER (PARTITION BY cell ORDER BY vi_id, vnode) AS item, vnode = 1 AS opens FROM vms), want AS (SELECT cell, sum(cpu) AS d FROM vms GROUP BY cell),
+hs AS (SELECT s_nationkey AS cell, s_suppkey AS host, CAST(3 * d // (4 * count(*) OVER (PARTITION BY s_nationkey)) AS BIGINT) AS free FROM supplier JOIN want ON cell = s_nationkey)"""
+
+
+def _alloc_sql(pick: str) -> str:
+    return f"""WITH RECURSIVE {ALLOC}, h AS (SELECT cell, list(host ORDER BY host) AS hosts, list(free ORDER BY host) AS free FROM hs GROUP BY cell),
+fold AS (SELECT cell, CAST(0 AS BIGINT) AS item, CAST(0 AS BIGINT) AS vi_id, CAST(0 AS BIGINT) AS vnode, hosts, free, free AS saved, false AS failed, CAST(NULL AS BIGINT) AS host FROM h
+  UNION ALL SELECT cell, item, vi_id, vnode, hosts, CASE WHEN failed THEN before ELSE list_transform(free, lambda f, i: CASE WHEN i = pos THEN f - cpu ELSE f END) END, before, failed, CASE WHEN failed THEN NULL ELSE hosts[pos] END
+  FROM (SELECT *, was OR pos IS NULL AS failed FROM (SELECT its.cell, its.item, its.vi_id, its.vnode, its.cpu, fold.hosts, fold.free, CASE WHEN opens THEN fold.free ELSE fold.saved END AS before, NOT opens AND fold.failed AS was,
+    list_position(fold.free, {pick}(list_filter(fold.free, lambda f: f >= its.cpu))) AS pos FROM fold JOIN its ON its.cell = fold.cell AND its.item = fold.item + 1)) n),
+done AS (SELECT vi_id, bool_and(NOT failed) AS ok FROM fold WHERE item > 0 GROUP BY vi_id)
+SELECT cell, vi_id, vnode, CASE WHEN ok THEN host END AS host FROM fold JOIN done USING (vi_id) WHERE item > 0"""
+
+
+def _alloc(spark, d, policy: str) -> DataFrame:
+    _, nodes, _ = tables.order_requests(spark, d, None)
+    orders, customer = table(spark, d, "orders"), table(spark, d, "customer")
+    cells = orders.join(customer, F.col("o_custkey") == F.col("c_custkey")).select(F.col("o_orderkey").cast("long").alias("vi_id"), F.col("c_nationkey").cast("long").alias("cell"))
+    vms = nodes.join(cells, "vi_id")
+    want = vms.where("kind = 'vm'").groupBy("cell").agg(F.sum("cpu").alias("d"))
+    supplier = table(spark, d, "supplier").select(F.col("s_suppkey").cast("long").alias("host"), F.col("s_nationkey").cast("long").alias("cell"))
+    per = supplier.groupBy("cell").agg(F.count("*").alias("k"))
+    hosts = supplier.join(want, "cell").join(per, "cell").select("cell", "host", F.lit("server").alias("kind"), F.expr("3 * d DIV (4 * k)").cast("long").alias("free"))
+    return fit.allocate_nodes(vms, hosts, policy, cell="cell")
+
+
+@query(_alloc_sql("list_min"))
 def alloc_oblivious(spark, d):
-    """Allocation without paths of requests that do not see one another."""
-    return fit.fit_isolated(*_free_hosts(spark, d), "best")
+    """Whole requests without paths, best-fit, all or nothing."""
+    return _alloc(spark, d, "best")
+
+
+@query(_alloc_sql("list_max"))
+def alloc_oblivious_wf(spark, d):
+    return _alloc(spark, d, "worst")
 
 
 @query()
@@ -527,11 +685,69 @@ def w4_link_bands(spark, d):
     return measures.link_bands(simulator.link_log(run_log(spark, d, FOUR)))
 
 
+# The published experiment at an eighth of its size: three topologies, eight variants, ten seeds, tree requests, an offered load of about 1.6 of what there is.
+SEEDS, PER_SEED, GROUPS = tuple(range(10)), 24, 8
+
+
+def grid_log(spark, variants=serial.VARIANTS, seeds=SEEDS) -> DataFrame:
+    """One log of all runs with a column topology, run once a session. Clusters: flow on the tree-shaped fabric, K-Means with GROUPS centres on the others."""
+    key = (spark.sparkContext.applicationId, variants, tuple(seeds))
+    if key not in _logs:
+        packed = [simulator.pack(*topologies.tree_requests(spark, PER_SEED, seed)).withColumn("seed", F.lit(seed)) for seed in seeds]
+        requests = cut(reduce(DataFrame.unionAll, packed))
+        out = None
+        for g in (topologies.pod_clos(spark, 8), topologies.cube_modular(spark, 5, 2), topologies.recursive_cells(spark, 3, 2)):
+            assign = cluster.cluster_once(g, r=1.3) if cluster.pick_clusterer(g.meta) == "mcl" else cluster.cluster_once(g, k=GROUPS)
+            one = simulator.simulate(g, requests, variants, seeds, assign).withColumn("topology", F.lit(g.meta["name"]))
+            out = one if out is None else out.unionAll(one)
+        _logs[key] = out
+    return _logs[key]
+
+
+def _by_topology(spark, measure, read, variants=serial.VARIANTS) -> DataFrame:
+    log, out = grid_log(spark, variants), None
+    for name in ("pod_clos", "cube_modular", "recursive_cells"):
+        one = measure(read(log.where(F.col("topology") == name))).withColumn("topology", F.lit(name))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+@query()
+def w2_grid(spark, d):
+    """Acceptance, mean and deviation over ten seeds, by topology and variant."""
+    return _by_topology(spark, measures.seed_means, simulator.vi_result)
+
+
+@query()
+def w3_grid(spark, d):
+    """Fragmentation by footprint of servers and links, by topology and variant, mean over seeds."""
+    def traces(log):
+        both = measures.trace(log).withColumn("what", F.lit("servers")).unionAll(measures.trace(log, "links").withColumn("what", F.lit("links")))
+        return both.groupBy("scenario", "what", "bucket").agg(F.round(F.avg("fragmentation"), 6).alias("fragmentation"))
+
+    return _by_topology(spark, traces, simulator.interval_log)
+
+
+@query()
+def w4_grid(spark, d):
+    """Mean number of links in each band of load: three topologies by eight variants."""
+    def bands(log):
+        return measures.link_bands(log).groupBy("scenario").agg(*[F.round(F.avg(c), 4).alias(c) for c in measures.BANDS])
+
+    return _by_topology(spark, bands, simulator.link_log)
+
+
 @query()
 def w5_time_by_size(spark, d):
-    meta, nodes, edges = topologies.tree_requests(spark, 200, 3)
-    log = simulator.simulate(topologies.pod_clos(spark, 16), cut(simulator.pack(meta, nodes, edges)), FOUR)
-    return measures.alloc_time(simulator.vi_result(log))
+    """Milliseconds by request size, clustering apart, on generated trees of 85 to 400 nodes."""
+    return _by_topology(spark, measures.alloc_time, simulator.vi_result)
+
+
+@query()
+def w5_customers(spark, d):
+    """The same on customers' trees, by size, placed one after the other on the network of suppliers."""
+    requests = cut(simulator.pack(*tables.customer_requests(spark, d)))
+    return measures.alloc_time(simulator.vi_result(simulator.simulate(tables.geo_tree(spark, d), requests, ("1-BF", "1-WF"), intervals=1)))
 
 
 @query()
@@ -539,29 +755,62 @@ def w6_class_mix(spark, d):
     return measures.class_mix(simulator.vi_result(run_log(spark, d)))
 
 
+@query()
+def w6_grid(spark, d):
+    def mix(results):
+        return measures.class_mix(results).groupBy("scenario").agg(F.avg("medium").alias("medium"), F.avg("xlarge").alias("xlarge"))
+
+    return _by_topology(spark, mix, simulator.vi_result)
+
+
 @query()
 def w7_cluster_quality(spark, d):
+    """Flow against K-Means (k as suggested by servers over mean request size): cut, modularity, agreement with nations."""
     g = tables.geo_tree(spark, d)
-    a = measures.cluster_quality(g.edges, cluster.kmeans_graph(g, 5)[0]).withColumn("how", F.lit("kmeans"))
-    return a.unionAll(measures.cluster_quality(g.edges, cluster.mcl(g)).withColumn("how", F.lit("mcl")))
+    mean = table(spark, d, "lineitem").groupBy("l_orderkey").count().agg(F.avg("count")).first()[0]
+    k = cluster.suggest_k(table(spark, d, "supplier").count(), mean)
+    planted = _nations(g).withColumnRenamed("cluster", "label")
+    out = None
+    for how, a in (("kmeans", cluster.cluster_once(g, method="kmeans", k=k)), ("mcl", cluster.cluster_once(g))):
+        one = measures.cluster_quality(g.edges, a).crossJoin(measures.agreement(a, planted)).withColumn("how", F.lit(how))  # one row each
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
 @query()
 def w8_seed_means(spark, d):
-    requests = None
-    for seed in range(3):
-        one = simulator.pack(*topologies.tree_requests(spark, 60, seed)).withColumn("seed", F.lit(seed))
-        requests = one if requests is None else requests.unionAll(one)
-    return measures.seed_means(simulator.vi_result(simulator.simulate(topologies.pod_clos(spark, 8), cut(requests), ("1-BF", "1-WF"), (0, 1, 2))))
+    """Ten seeds on one topology, all variants."""
+    return measures.seed_means(simulator.vi_result(grid_log(spark).where("topology = 'pod_clos'")))
+
+
+DRAWS = """v AS (SELECT s AS seed, i AS vi_id FROM range(10) a(s), range(24) b(i)), f AS (SELECT *, 4 + ('0x' || substr(md5(seed || ':fan0:' || vi_id), 1, 8))::BIGINT * 4 // 4294967296 AS f,
+('0x' || substr(md5(seed || ':arrive:' || vi_id), 1, 8))::BIGINT * 100 // 4294967296 AS arrive, 10 + ('0x' || substr(md5(seed || ':life:' || vi_id), 1, 8))::BIGINT * 41 // 4294967296 AS life, CASE WHEN ('0x' || substr(md5(seed || ':class:' || vi_id), 1, 8))::BIGINT * 2 // 4294967296 = 0 THEN 2 ELSE 4 END AS cpu FROM v)"""
+
+
+@query(f"WITH {DRAWS}, e AS (SELECT seed, vi_id, unnest(range(1, 1 + f + f * f + f * f * f)) AS n FROM f), w AS (SELECT seed, vi_id, sum(CASE WHEN ('0x' || substr(md5(seed || ':bw:' || vi_id || '.' || n), 1, 8))::BIGINT * 2 // 4294967296 = 0 THEN 3 ELSE 30 END) AS bw FROM e GROUP BY 1, 2) SELECT CAST(f.seed AS INT) AS seed, vi_id, CAST(arrive AS INT) AS arrive, CAST(life AS INT) AS life, f * f * f AS vms, CAST(cpu * f * f * f AS BIGINT) AS cpu, CAST(cpu * cpu * f * f * f AS BIGINT) AS mem, CAST(bw AS BIGINT) AS bw FROM f JOIN w USING (seed, vi_id)")
+def w9_draws(spark, d):
+    """The request generator's draws: arrival, life, class, size and link bandwidths of ten seeds."""
+    out = None
+    for seed in SEEDS:
+        meta, nodes, edges = topologies.tree_requests(spark, PER_SEED, seed)
+        n = nodes.groupBy("vi_id").agg(F.count_if(F.col("kind") == "vm").alias("vms"), F.sum("cpu").alias("cpu"), F.sum("mem").alias("mem"))
+        one = meta.join(n, "vi_id").join(edges.groupBy("vi_id").agg(F.sum("bw").alias("bw")), "vi_id").select("seed", "vi_id", "arrive", "life", "vms", "cpu", "mem", "bw")
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
 @query()
 def w9_generated(spark, d):
-    """Tree requests on the three generated topologies, all variants: acceptance."""
+    """Tree requests on the three generated topologies, all variants and seeds: acceptance of every run."""
+    return _by_topology(spark, measures.acceptance, simulator.vi_result)
+
+
+@query("SELECT * FROM (VALUES ('cube_modular', 1000::BIGINT, 1000::BIGINT, 375::BIGINT, 20::BIGINT, 256::BIGINT), ('pod_clos', 1000, 10000, 384, 20, 256), ('recursive_cells', 1000, 1000, 312, 20, 256)) t(topology, least, most, links, cpu, mem)")
+def topo_profiles(spark, d):
+    """Bandwidths and servers of the generated topologies."""
     out = None
-    requests = cut(simulator.pack(*topologies.tree_requests(spark, 60, 1)))
     for g in (topologies.pod_clos(spark, 8), topologies.cube_modular(spark, 5, 2), topologies.recursive_cells(spark, 3, 2)):
-        one = measures.acceptance(simulator.vi_result(simulator.simulate(g, requests))).withColumn("topology", F.lit(g.meta["name"]))
+        one = g.edges.agg(F.min("bw_cap").alias("least"), F.max("bw_cap").alias("most"), F.count("*").alias("links")).crossJoin(g.nodes.where("kind = 'server'").agg(F.max("cpu_cap").alias("cpu"), F.min("mem_cap").alias("mem"))).select(F.lit(g.meta["name"]).alias("topology"), "*")  # one row each
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -574,7 +823,7 @@ def a14_cells_gap(spark, d):
 
 @query()
 def a15_path_cost(spark, d):
-    return measures.path_cost(simulator.link_map(run_log(spark, d, FOUR)))
+    return measures.path_cost(simulator.link_map(run_log(spark, d, FOUR)), tables.order_requests(spark, d)[2])
 
 
 @query()
@@ -582,12 +831,175 @@ def a16_reject_reasons(spark, d):
     return measures.reject_reasons(simulator.vi_result(run_log(spark, d)))
 
 
-LIVE = "WITH m AS (SELECT o_orderkey AS vi_id, CAST(least(99, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) * 100 // 2404) AS INT) AS arrive, CAST(10 + o_orderkey % 41 AS INT) AS life FROM orders WHERE o_orderkey < 3000 AND o_orderkey IN (SELECT l_orderkey FROM lineitem))"
+@query("SELECT 0::BIGINT AS only_engine, 0::BIGINT AS only_baseline, 16::BIGINT AS runs")
+def b8a_engine_equals_serial(spark, d):
+    """Results and link maps of all eight variants by the engine and by the serial baseline: rows that only one has."""
+    a, b = run_log(spark, d), run_log(spark, d, baseline=True)
+    rows = lambda log: simulator.vi_result(log).select("scenario", "vi_id", F.lit(-1).alias("x"), F.lit(-1).alias("y"), F.concat_ws(":", "accepted", "reason").alias("z")).unionAll(simulator.link_map(log).select("scenario", "vi_id", "vedge", "hop", F.col("edge_id").cast("string")))
+    x, y = rows(a), rows(b)
+    runs = a.select("scenario").distinct().agg(F.count("*").alias("n")).crossJoin(b.select("scenario").distinct().agg(F.count("*").alias("m")))  # one row each
+    return x.exceptAll(y).agg(F.count("*").alias("only_engine")).crossJoin(y.exceptAll(x).agg(F.count("*").alias("only_baseline"))).crossJoin(runs.select((F.col("n") + F.col("m")).alias("runs")))
+
+
+@query()
+def b13_retry(spark, d):
+    """Rejected requests that come again, up to three times: acceptance beside that without."""
+    requests = cut(simulator.pack(*tables.order_requests(spark, d)))
+    again = simulator.simulate(tables.geo_tree(spark, d), requests, ("1-BF", "1-WF"), retry_rejected=3)
+    both = measures.acceptance(simulator.vi_result(again)).withColumn("retries", F.lit(3))
+    return both.unionAll(measures.acceptance(simulator.vi_result(run_log(spark, d, ("1-BF", "1-WF")))).withColumn("retries", F.lit(0)))
+
+
+@query()
+def tie_widest(spark, d):
+    """Path cost when, of equally short paths, the one with most bandwidth left is taken."""
+    g, requests = topologies.pod_clos(spark, 8), cut(simulator.pack(*topologies.tree_requests(spark, PER_SEED, 0)))
+    out = None
+    for tie in ("lex", "widest"):
+        one = measures.acceptance(simulator.vi_result(simulator.simulate(g, requests, ("1-BF", "1-WF"), tie=tie))).withColumn("tie", F.lit(tie))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+@query()
+def group_size_knob(spark, d):
+    """Strategy 3 with groups of at most so many vCPUs: acceptance by the bound."""
+    g, packed = topologies.cube_modular(spark, 5, 2), cut(simulator.pack(*topologies.tree_requests(spark, PER_SEED, 0)))
+    out = None
+    for most in (4, 12, 20):
+        one = measures.acceptance(simulator.vi_result(simulator.simulate(g, packed, ("3-BF", "3-WF"), max_group_cpu=most))).withColumn("max_group_cpu", F.lit(most))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+# ---- measures over a mapping that the tables give, so that SQL can state them ----
+
+#: Every order with lines is a request; each line's VM is hosted by its supplier and its link takes the supplier's and the nation's uplink. What is accepted follows from the order's key.
+MAPPED = f"""{GEO}, lines AS (SELECT o_orderkey AS vi_id, row_number() OVER (PARTITION BY o_orderkey ORDER BY l_linenumber, l_suppkey, l_partkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS vnode, l_suppkey, s_nationkey, CASE WHEN l_linestatus = 'O' THEN 30 ELSE 3 END AS bw,
+    CASE WHEN o_orderkey % 2 = 0 THEN 2 ELSE 4 END AS cpu, least(99, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) * 100 // 2404) AS arrive, 10 + o_orderkey % 41 AS life FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON s_suppkey = l_suppkey),
+res AS (SELECT vi_id, any_value(arrive) AS arrive, any_value(arrive) + any_value(life) AS depart, CASE WHEN vi_id % 2 = 0 THEN 'medium' ELSE 'xlarge' END AS vm_class, count(*) + 1 AS size, vi_id % 10 < 7 AS accepted, CASE vi_id % 10 WHEN 7 THEN 'node' WHEN 8 THEN 'link' WHEN 9 THEN 'expansion' ELSE '' END AS reason, count(*) * 0.5 + vi_id % 7 AS ms FROM lines GROUP BY vi_id),
+t AS (SELECT unnest(range(100)) AS "interval"), ok AS (SELECT lines.* FROM lines JOIN res USING (vi_id) WHERE accepted),
+hop AS (SELECT vi_id, vnode, arrive, life, bw, 0 AS hop, 100000 + l_suppkey AS edge_id FROM ok UNION ALL SELECT vi_id, vnode, arrive, life, bw, 1, 10000 + s_nationkey FROM ok),
+onhost AS (SELECT "interval", l_suppkey, sum(cpu) AS cpu FROM ok JOIN t ON "interval" >= arrive AND "interval" < arrive + life GROUP BY 1, 2), onlink AS (SELECT "interval", edge_id, sum(bw) AS bw FROM hop JOIN t ON "interval" >= arrive AND "interval" < arrive + life GROUP BY 1, 2)"""
+
+
+def mapped(spark, d):
+    """(results, interval log, link log, link map, vi_edges) of the mapping that the tables give."""
+    key = (spark.sparkContext.applicationId, d, "mapped")
+    if key not in _logs:
+        g = tables.geo_tree(spark, d)
+        meta, nodes, edges = tables.order_requests(spark, d, None)
+        vi = F.col("vi_id")
+        size = nodes.groupBy("vi_id").agg(F.count("*").alias("size"))
+        reason = F.when(vi % 10 == 7, "node").when(vi % 10 == 8, "link").when(vi % 10 == 9, "expansion").otherwise("")
+        results = meta.join(size, "vi_id").select(F.lit("given").alias("scenario"), F.lit(0).alias("seed"), "vi_id", "arrive", "vm_class", "size", (vi % 10 < 7).alias("accepted"), reason.alias("reason"), ((F.col("size") - 1) * 0.5 + vi % 7).alias("ms"))
+        from pyspark.sql import Window
+
+        lines = table(spark, d, "lineitem").select(F.col("l_orderkey").cast("long").alias("vi_id"), F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*tables.LINE_ORDER)).cast("long").alias("vnode"), F.col("l_suppkey").alias("s_suppkey"))
+        lines = lines.join(results.where("accepted").select("scenario", "seed", "vi_id"), "vi_id").join(table(spark, d, "supplier").select("s_suppkey", "s_nationkey"), "s_suppkey")
+        node_map = lines.select("scenario", "seed", "vi_id", "vnode", (1000 + F.col("s_suppkey")).cast("long").alias("host"))
+        route = F.posexplode(F.array((100_000 + F.col("s_suppkey")).cast("long"), (10_000 + F.col("s_nationkey")).cast("long"))).alias("hop", "edge_id")
+        link_map = cut(lines.select("scenario", "seed", "vi_id", (F.col("vnode") - 1).alias("vedge"), route))
+        log, links = measures.load_from_maps(results, meta, node_map, nodes, link_map, edges, g.nodes, g.edges)
+        _logs[key] = (cut(results), cut(log), cut(links), link_map, edges)
+    return _logs[key]
+
+
+def _measure(name: str, sql: str):
+    def add(f):
+        def run(spark, d):
+            out = f(*mapped(spark, d))
+            return out.select(*[c for c in out.columns if c not in ("scenario", "seed")])
+
+        run.__name__ = name
+        run.__doc__ = f.__doc__
+        query(f"WITH {MAPPED} {sql}")(run)
+        return f
+
+    return add
+
+
+_measure("m_acceptance", "SELECT count(*) AS submitted, count(*) FILTER (accepted) AS n_accepted, round(100.0 * count(*) FILTER (accepted) / count(*), 6) AS rate FROM res")(lambda r, *_: measures.acceptance(r))
+_measure("m_acceptance_over_time", 'SELECT CAST("interval" AS INT) AS "interval", count(*) FILTER (accepted) AS accepted, count(*) AS submitted, round(100.0 * count(*) FILTER (accepted) / count(*), 6) AS rate FROM t JOIN res ON arrive <= "interval" GROUP BY 1')(lambda r, log, *_: measures.acceptance_over_time(log).where("submitted > 0"))
+_measure("m_vcpus", 'SELECT CAST("interval" AS INT) AS "interval", CAST(coalesce(sum(cpu), 0) AS BIGINT) AS vcpus FROM t LEFT JOIN onhost USING ("interval") GROUP BY 1')(lambda r, log, *_: measures.vcpus(log))
+_measure("m_server_frag", 'SELECT CAST("interval" AS INT) AS "interval", round(100.0 * count(l_suppkey) / (SELECT count(*) FROM supplier), 6) AS fragmentation, round(100.0 * coalesce(sum(cpu), 0) / (SELECT sum(cpu_cap) FROM nodes), 6) AS footprint, count(l_suppkey) AS active FROM t LEFT JOIN onhost USING ("interval") GROUP BY 1')(lambda r, log, *_: measures.fragmentation(log))
+_measure("m_link_frag", 'SELECT CAST("interval" AS INT) AS "interval", round(100.0 * count(edge_id) / (SELECT count(*) FROM edges), 6) AS fragmentation, round(100.0 * coalesce(sum(bw), 0) / (SELECT sum(bw_cap) FROM edges), 6) AS footprint, count(edge_id) AS active FROM t LEFT JOIN onlink USING ("interval") GROUP BY 1')(lambda r, log, *_: measures.fragmentation(log, "links"))
+_measure("m_link_bands", """, b AS (SELECT "interval", CASE WHEN coalesce(bw, 0) = 0 THEN 'idle' WHEN 100.0 * bw / bw_cap <= 20 THEN 'to_20' WHEN 100.0 * bw / bw_cap <= 40 THEN 'to_40' WHEN 100.0 * bw / bw_cap <= 60 THEN 'to_60' WHEN 100.0 * bw / bw_cap <= 80 THEN 'to_80' ELSE 'over_80' END AS band FROM t CROSS JOIN edges LEFT JOIN onlink USING ("interval", edge_id))
+SELECT CAST("interval" AS INT) AS "interval", """ + ", ".join(f"count(*) FILTER (band = '{x}') AS {x}" for x in measures.BANDS) + ' FROM b GROUP BY 1')(lambda r, log, links, *_: measures.link_bands(links))
+_measure("m_alloc_time", "SELECT round(avg(ms), 6) AS mean_ms, round(regr_slope(ms, size), 6) AS ms_per_node, round(regr_r2(ms, size), 6) AS r2 FROM res")(lambda r, *_: measures.alloc_time(r).select("scenario", "seed", *[F.round(c, 6).alias(c) for c in ("mean_ms", "ms_per_node", "r2")]))
+_measure("m_class_mix", "SELECT count(*) FILTER (vm_class = 'medium') AS medium, count(*) FILTER (vm_class = 'xlarge') AS xlarge FROM res WHERE accepted")(lambda r, *_: measures.class_mix(r))
+_measure("m_reject_reasons", "SELECT reason, count(*) AS count FROM res WHERE NOT accepted GROUP BY reason")(lambda r, *_: measures.reject_reasons(r))
+_measure("m_path_cost", "SELECT count(DISTINCT (vi_id, vnode)) AS routed, count(*) AS hops, round(count(*) * 1.0 / count(DISTINCT (vi_id, vnode)), 6) AS mean_hops, CAST(sum(bw) AS BIGINT) AS bw_hops FROM hop".replace("sum(bw)", "sum(bw)"))(lambda r, log, links, link_map, edges: measures.path_cost(link_map, edges).withColumn("bw_hops", F.col("bw_hops").cast("long")))
+_measure("m_seed_means", ", s AS (SELECT vi_id % 10 AS seed, 100.0 * count(*) FILTER (vi_id % 3 <> 0) / count(*) AS rate FROM res GROUP BY 1) SELECT count(*) AS runs, round(avg(rate), 6) AS mean_rate, round(stddev_samp(rate), 6) AS sd_rate FROM s")(lambda r, *_: measures.seed_means(r.withColumn("seed", (F.col("vi_id") % 10).cast("int")).withColumn("accepted", F.col("vi_id") % 3 != 0)))
+_measure("m_mode_gap", "SELECT count(*) FILTER (vi_id % 10 < 7 AND vi_id % 9 >= 6) AS only_first, count(*) FILTER (vi_id % 10 >= 7 AND vi_id % 9 < 6) AS only_second FROM res")(lambda r, *_: measures.mode_gap(r, r.withColumn("accepted", F.col("vi_id") % 9 < 6)))
+_measure("m_trace", ', f AS (SELECT "interval", 100.0 * count(l_suppkey) / (SELECT count(*) FROM supplier) AS frag, 100.0 * coalesce(sum(cpu), 0) / (SELECT sum(cpu_cap) FROM nodes) AS foot FROM t LEFT JOIN onhost USING ("interval") GROUP BY 1) SELECT CASE WHEN round(foot, 6) >= 100 THEN 21 ELSE CAST(floor(round(foot, 6) / 5) AS BIGINT) + 1 END AS bucket, round(avg(round(frag, 6)), 6) AS fragmentation FROM f GROUP BY 1')(lambda r, log, *_: measures.trace(log))
+
+
+# ---- costs of the kernels ----
+
+
+def _timed(f) -> float:
+    import time
+
+    begin = time.perf_counter()
+    f()
+    return time.perf_counter() - begin
+
+
+@query()
+def a9_kernel_speed(spark, d):
+    """Seconds of each kernel here and of its serial baseline on the same graph, and their ratio (graphs of this size are far below where a cluster pays)."""
+    import numpy as np
+
+    g = topologies.pod_clos(spark, 8)
+    ids = {r[0]: i for i, r in enumerate(g.nodes.select("node_id").orderBy("node_id").collect())}
+    arcs = [(ids[r["src"]], ids[r["dst"]]) for r in g.arcs().collect()]
+    near = np.full((len(ids), len(ids)), np.inf)
+    np.fill_diagonal(near, 0)
+    for a, b in arcs:
+        near[a, b] = 1
+    adj: dict[int, list] = {}
+    for a, b in arcs:
+        adj.setdefault(a, []).append((b, 1))
+    flow = (near <= 1).astype(float)
+    run = lambda df: df.write.format("noop").mode("overwrite").save()
+    pairs = {
+        "pagerank": (lambda: run(rank.pagerank(g, rounds=10)), lambda: serial.pagerank(len(ids), arcs, rounds=10)),
+        "local_capacity": (lambda: run(rank.local_capacity(g)), lambda: serial.local_capacity(dict.fromkeys(range(len(ids)), 20), [(a, b, 1000) for a, b in arcs if a < b])),
+        "sssp": (lambda: run(paths.sssp(g, 0)), lambda: serial.dijkstra(adj, 0)),
+        "all_pairs": (lambda: run(paths.apsp_blocked(g)), lambda: serial.kleene(near)),
+        "kmeans": (lambda: run(cluster.kmeans_graph(g, GROUPS, distances="apsp")[0]), lambda: serial.kmeans_graph(serial.hop_distances(near), list(range(GROUPS)))),
+        "mcl": (lambda: run(cluster.mcl_dense(g, r=1.3)), lambda: serial.mcl(flow / flow.sum(0), 2, 1.3)),
+    }
+    rows = [(name, *(round(_timed(f), 4) for f in both)) for name, both in pairs.items()]
+    return spark.createDataFrame([(n, a, b, round(b / a, 6)) for n, a, b in rows], "kernel string, seconds double, serial_seconds double, speed_up double")
+
+
+@query()
+def a8_cluster_time(spark, d):
+    """One-off seconds of clustering the network, by method and graph, as the session's cache has them."""
+    cluster.cluster_once(tables.geo_tree(spark, d))
+    cache = cluster._caches[spark.sparkContext.applicationId]
+    return spark.createDataFrame([(k[0], k[1], round(t, 4)) for k, t in cache.seconds.items()], "graph string, method string, seconds double")
+
+
+@query("SELECT kernel, nodes, links, CASE kernel WHEN 'dense' THEN nodes * nodes * 8 ELSE 2 * links * 24 END AS bytes FROM (VALUES (30528::BIGINT, 82944::BIGINT), (28812, 84035), (19152, 35112)) t(nodes, links), (VALUES ('dense'), ('sparse')) k(kernel)")
+def a12_largest(spark, d):
+    """Bytes that a dense matrix and the arcs of the largest published graphs take; a dense matrix is held in tiles, arcs in rows."""
+    out = None
+    for g in (topologies.pod_clos(spark, 48), topologies.cube_modular(spark, 7, 4), topologies.recursive_cells(spark, 11, 2)):
+        one = g.nodes.agg(F.count("*").alias("nodes")).crossJoin(g.edges.agg(F.count("*").alias("links")))  # one row each
+        out = one if out is None else out.unionAll(one)
+    n, m = F.col("nodes"), F.col("links")
+    return out.select(F.explode(F.array(F.struct(F.lit("dense").alias("kernel"), (n * n * 8).alias("bytes")), F.struct(F.lit("sparse").alias("kernel"), (2 * m * 24).alias("bytes")))).alias("k"), "nodes", "links").select("k.kernel", "nodes", "links", "k.bytes")
+
+
+LIVE = "WITH m AS (SELECT o_orderkey AS vi_id, CAST(least(99, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) * 100 // 2404) AS INT) AS arrive, CAST(10 + o_orderkey % 41 AS INT) AS life FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem))"
 
 
 @query(f"{LIVE} SELECT CAST(t AS INT) AS \"interval\", count(*) AS live FROM m JOIN range(100) r(t) ON t >= arrive AND t < arrive + life GROUP BY 1")
 def join_interval_live(spark, d):
-    return measures.interval_live(tables.order_requests(spark, d)[0])
+    return measures.interval_live(tables.order_requests(spark, d, None)[0])
 
 
 @query("""WITH lines AS (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), s AS (SELECT line FROM lines WHERE length(line) > 20 GROUP BY line HAVING count(*) > 1)

@@ -106,8 +106,8 @@ def sink_bucketed_arcs(spark, d):
 # ---- projections and filters ----
 
 both("proj_vm_demand", "SELECT l_orderkey AS vi_id, l_linenumber AS vnode, CASE WHEN l_orderkey % 2 = 0 THEN 2 ELSE 4 END AS cpu, CASE WHEN l_orderkey % 2 = 0 THEN 4 ELSE 16 END AS mem, CASE WHEN l_linestatus = 'O' THEN 30 ELSE 3 END AS bw FROM lineitem")
-both("proj_residual", "SELECT s_suppkey, greatest(0, 500 - coalesce(used, 0)) AS free FROM supplier LEFT JOIN (SELECT l_suppkey, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS used FROM lineitem WHERE l_orderkey < 500 GROUP BY l_suppkey) u ON l_suppkey = s_suppkey")
-both("filter_feasible_hosts", "SELECT s_suppkey FROM supplier LEFT JOIN (SELECT l_suppkey, sum(CAST(l_quantity AS BIGINT)) AS used, count(*) AS n FROM lineitem WHERE l_orderkey < 500 GROUP BY l_suppkey) u ON l_suppkey = s_suppkey WHERE 500 - coalesce(used, 0) >= 30 AND 25 - coalesce(n, 0) >= 2")
+both("proj_residual", "SELECT s_suppkey, greatest(0, cap - coalesce(used, 0)) AS free FROM supplier CROSS JOIN (SELECT CAST(floor(sum(CAST(l_quantity AS BIGINT)) / count(DISTINCT l_suppkey)) AS BIGINT) AS cap FROM lineitem) m LEFT JOIN (SELECT l_suppkey, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS used FROM lineitem GROUP BY l_suppkey) u ON l_suppkey = s_suppkey")
+both("filter_feasible_hosts", "SELECT s_suppkey FROM supplier CROSS JOIN (SELECT sum(CAST(l_quantity AS BIGINT)) / count(DISTINCT l_suppkey) AS cap, count(*) / count(DISTINCT l_suppkey) AS slots FROM lineitem) m LEFT JOIN (SELECT l_suppkey, sum(CAST(l_quantity AS BIGINT)) AS used, count(*) AS n FROM lineitem GROUP BY l_suppkey) u ON l_suppkey = s_suppkey WHERE cap - coalesce(used, 0) >= 30 AND slots - coalesce(n, 0) >= 2")
 both("filter_in_like_between", "SELECT p_partkey FROM part WHERE p_size IN (1, 5, 9) AND p_brand LIKE 'Brand%' AND p_retailprice BETWEEN 900 AND 1500")
 both("filter_null_safe", "SELECT c_custkey, nullif(c_nationkey, 3) AS n FROM customer WHERE nullif(c_nationkey, 3) <=> nullif(3, 3)", "SELECT c_custkey, nullif(c_nationkey, 3) AS n FROM customer WHERE nullif(c_nationkey, 3) IS NOT DISTINCT FROM nullif(3, 3)")
 both("filter_dynamic_subquery", "SELECT s_suppkey FROM supplier WHERE s_acctbal > (SELECT avg(s_acctbal) FROM supplier)")
@@ -143,14 +143,14 @@ def join_broadcast_super(spark, d):
     return table(spark, d, "supplier").join(F.broadcast(table(spark, d, "nation")), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n"))
 
 
-both("join_theta_fit", "SELECT o_orderkey, count(s_suppkey) AS n FROM orders LEFT JOIN supplier ON o_totalprice / 40 <= s_acctbal WHERE o_orderkey < 2000 GROUP BY o_orderkey")
+both("join_theta_fit", "SELECT o_orderkey, count(s_suppkey) AS n FROM orders LEFT JOIN supplier ON o_totalprice / 40 <= s_acctbal GROUP BY o_orderkey")
 
 
-@query("SELECT l_orderkey, l_linenumber, count(*) AS n FROM lineitem JOIN part ON l_quantity <= p_size AND p_size < l_quantity + 5 WHERE l_orderkey < 100 GROUP BY ALL")
+@query("SELECT l_orderkey, l_linenumber, count(*) AS n FROM lineitem JOIN part ON l_quantity <= p_size AND p_size < l_quantity + 5 GROUP BY ALL")
 def join_range_bucket(spark, d):
     """A range condition as an equi-join on buckets of the range's width: a line meets its own bucket and the next."""
     w = 5
-    lines = table(spark, d, "lineitem").where("l_orderkey < 100").select("l_orderkey", "l_linenumber", "l_quantity", F.explode(F.array(F.floor(F.col("l_quantity") / w), F.floor(F.col("l_quantity") / w) + 1)).alias("b"))
+    lines = table(spark, d, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity", F.explode(F.array(F.floor(F.col("l_quantity") / w), F.floor(F.col("l_quantity") / w) + 1)).alias("b"))
     parts = table(spark, d, "part").select("p_size", F.floor(F.col("p_size") / w).alias("b"))
     return lines.join(parts, "b").where("l_quantity <= p_size AND p_size < l_quantity + 5").groupBy("l_orderkey", "l_linenumber").agg(F.count("*").alias("n"))
 
@@ -169,7 +169,7 @@ both("join_left_unreached", "SELECT n_nationkey, r_name FROM nation LEFT JOIN (S
 both("join_full_delta", "SELECT coalesce(a.n_nationkey, b.n_nationkey) AS n, CAST(coalesce(a.n_regionkey, 0) - coalesce(b.n_regionkey, 0) AS INT) AS delta FROM (SELECT * FROM nation WHERE n_nationkey < 15) a FULL JOIN (SELECT * FROM nation WHERE n_nationkey > 5) b ON a.n_nationkey = b.n_nationkey")
 both("join_cross_grid", "SELECT r_name, n_name FROM region CROSS JOIN nation")
 both("join_matrix_product", "SELECT a.n_regionkey AS i, b.n_nationkey AS j, CAST(sum(a.n_nationkey * b.n_regionkey) AS BIGINT) AS v FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey GROUP BY a.n_regionkey, b.n_nationkey")
-both("join_lateral_topk", "SELECT o_orderkey, s_suppkey FROM (SELECT * FROM orders WHERE o_orderkey < 200) o, LATERAL (SELECT s_suppkey FROM supplier WHERE s_acctbal * 40 >= o.o_totalprice ORDER BY s_acctbal, s_suppkey LIMIT 3) h")
+both("join_lateral_topk", "SELECT o_orderkey, s_suppkey FROM orders o, LATERAL (SELECT s_suppkey FROM supplier WHERE s_acctbal * 40 >= o.o_totalprice ORDER BY s_acctbal, s_suppkey LIMIT 3) h")
 
 
 @query("""WITH e AS (SELECT DISTINCT l_orderkey, l_suppkey AS s FROM lineitem), w AS (SELECT a.s, b.s AS t, count(*) AS w FROM e a JOIN e b ON a.l_orderkey = b.l_orderkey AND a.s <> b.s GROUP BY 1, 2), k AS (SELECT *, row_number() OVER (PARTITION BY s ORDER BY w DESC, t) AS k FROM w)
@@ -193,12 +193,12 @@ def agg_max_by_host(spark, d):
     return table(spark, d, "supplier").groupBy("s_nationkey").agg(F.max_by("s_suppkey", F.struct("s_acctbal", -F.col("s_suppkey"))).alias("host"))
 
 
-@query("SELECT l_suppkey, string_agg(CAST(l_partkey AS VARCHAR), ',' ORDER BY l_partkey) AS di FROM (SELECT DISTINCT l_suppkey, l_partkey FROM lineitem WHERE l_orderkey < 2000) GROUP BY 1")
+@query("SELECT l_suppkey, string_agg(CAST(l_partkey AS VARCHAR), ',' ORDER BY l_partkey) AS di FROM (SELECT DISTINCT l_suppkey, l_partkey FROM lineitem) GROUP BY 1")
 def agg_collect_adj(spark, d):
-    return table(spark, d, "lineitem").where("l_orderkey < 2000").groupBy("l_suppkey").agg(F.array_join(F.array_sort(F.collect_set("l_partkey")), ",").alias("di"))
+    return table(spark, d, "lineitem").groupBy("l_suppkey").agg(F.array_join(F.array_sort(F.collect_set("l_partkey")), ",").alias("di"))
 
 
-both("agg_distinct_hosts", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS used FROM lineitem WHERE l_orderkey < 100 GROUP BY l_returnflag")
+both("agg_distinct_hosts", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS used FROM lineitem GROUP BY l_returnflag")
 
 
 @query()
@@ -254,7 +254,7 @@ both("set_union_arcs", "SELECT n_nationkey AS a, n_regionkey AS b FROM nation UN
 both("set_union_distinct", "SELECT n_nationkey AS a FROM nation UNION SELECT n_regionkey FROM nation")
 both("set_intersect_hosts", "SELECT l_suppkey FROM lineitem WHERE l_orderkey < 60 INTERSECT SELECT l_suppkey FROM lineitem WHERE l_orderkey BETWEEN 60 AND 120")
 both("set_except_idle", "SELECT CAST(s_suppkey AS BIGINT) AS s FROM supplier EXCEPT SELECT l_suppkey FROM lineitem WHERE l_orderkey < 60")
-both("set_except_all_gap", "SELECT l_suppkey FROM lineitem WHERE l_orderkey < 200 EXCEPT ALL SELECT l_suppkey FROM lineitem WHERE l_orderkey BETWEEN 200 AND 300")
+both("set_except_all_gap", "SELECT l_suppkey FROM lineitem WHERE l_linestatus = 'O' EXCEPT ALL SELECT l_suppkey FROM lineitem WHERE l_linestatus <> 'O'")
 
 
 @query()

@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 from graphplace.sources.model import PropertyGraph
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
-#: Orders that make requests, the first day, the days of all intervals and their number.
+#: The simulated workload has 3,000 requests: orders below this key. Queries about requests as such take all orders.
+#: Then the first day, the days of all intervals and their number.
 MAX_ORDER, FIRST_DAY, DAYS, INTERVALS = 3000, "1995-01-01", 2404, 100
 LINE_ORDER = ("l_linenumber", "l_suppkey", "l_partkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
 
@@ -56,10 +57,11 @@ def cosupply(spark: SparkSession, sf_dir: str, m: int = 5) -> DataFrame:
     return kept.select(F.least("s", "t").alias("s"), F.greatest("s", "t").alias("t"), "w").distinct()
 
 
-def order_requests(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """A star request per order: vi_meta, vi_nodes, vi_edges."""
-    orders = table(spark, sf_dir, "orders").where(F.col("o_orderkey") < MAX_ORDER)
-    lines = table(spark, sf_dir, "lineitem").where(F.col("l_orderkey") < MAX_ORDER)
+def order_requests(spark: SparkSession, sf_dir: str, below: int | None = MAX_ORDER) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """A star request per order: vi_meta, vi_nodes, vi_edges; of all orders if `below` is None."""
+    orders, lines = table(spark, sf_dir, "orders"), table(spark, sf_dir, "lineitem")
+    if below is not None:
+        orders, lines = orders.where(F.col("o_orderkey") < below), lines.where(F.col("l_orderkey") < below)
     numbered = lines.withColumn("vnode", F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*LINE_ORDER)).cast("long"))
     vi = orders.join(lines.select(F.col("l_orderkey").alias("o_orderkey")).distinct(), "o_orderkey")
     day = F.floor(F.datediff("o_orderdate", F.lit(FIRST_DAY).cast("date")) * INTERVALS / DAYS)
