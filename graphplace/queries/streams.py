@@ -25,11 +25,21 @@ def query(sql: str | None = None):
     return add
 
 
-def _events(spark: SparkSession, d: str) -> tuple[DataFrame, str]:
-    """A stream of the events in four files by time, so that watermarks move. Returns the stream and a working folder."""
+def _events(spark: SparkSession, d: str, late: bool = False) -> tuple[DataFrame, str]:
+    """A stream of the events in four files by time, one a trigger, so that watermarks move between batches. Returns the stream and a working folder.
+
+    late: every 50th event comes three days of event time after its own time, so behind the watermark if a later file has it."""
     work = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    table(spark, d, "events").repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(f"{work}/in")
-    return admission.source(spark, f"{work}/in", 4), work
+    events = table(spark, d, "events")
+    comes = F.when(F.lit(late) & (F.col("event_id") % 50 == 0), F.expr("ts + INTERVAL 3 DAYS")).otherwise(F.col("ts"))
+    # files are replayed in order of their writing times, so they are written one after the other
+    edges = events.select(F.percentile_approx(comes.cast("timestamp").cast("long"), [0.25, 0.5, 0.75], 10_000).alias("q")).first()["q"] or [0, 0, 0]
+    at = comes.cast("timestamp").cast("long")
+    for i, (lo, hi) in enumerate(zip([None, *edges], [*edges, None])):
+        part = events if lo is None else events.where(at > lo)
+        part = part if hi is None else part.where(at <= hi)
+        part.coalesce(1).write.mode("append").parquet(f"{work}/in")
+    return admission.source(spark, f"{work}/in", 1), work
 
 
 def _run(stream: DataFrame, work: str, mode: str = "append") -> DataFrame:
@@ -82,10 +92,12 @@ def st_static_hosts(spark, d):
     return _run(e.join(table(spark, d, "supplier").select("s_suppkey"), F.col("user_id") == F.col("s_suppkey")).select("event_id", "s_suppkey"), work)
 
 
-@query("SELECT DISTINCT user_id, event_type FROM events")
+@query("SELECT DISTINCT event_id, user_id FROM events")
 def st_dedup(spark, d):
+    """Every event submitted twice, the second time half an hour later by its own clock; state goes with the watermark."""
     e, work = _events(spark, d)
-    return _run(e.select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]), work)
+    twice = e.select("event_id", "user_id", F.explode(F.array(F.col("ts"), F.expr("ts + INTERVAL 30 MINUTES"))).alias("ts"))
+    return _run(twice.withWatermark("ts", "2 hours").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "user_id"), work)
 
 
 @query()
@@ -94,9 +106,33 @@ def st_admission(spark, d):
     return _run(admission.admit(admission.requests(e), 100), work)
 
 
+@query()
+def st_admission_batch(spark, d):
+    """The batch twin of the stream with timers; a test holds them against each other."""
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return admission.admit_batch(admission.requests(e), 100)
+
+
+@query()
+def st_admission_timers(spark, d):
+    """Departures as event-time timers. The RocksDB store is asked for the query's duration only."""
+    name = "spark.sql.streaming.stateStore.providerClass"
+    was = spark.conf.get(name, None)
+    spark.conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        e, work = _events(spark, d)
+        return _run(admission.admit_with_timers(admission.requests(e), 100), work)
+    finally:
+        if was is None:
+            spark.conf.unset(name)
+        else:
+            spark.conf.set(name, was)
+
+
 @query()
 def st_late_data(spark, d):
-    e, work = _events(spark, d)
+    """Daily counts that a watermark of one hour closes; some events come days late and are not counted if their day is closed."""
+    e, work = _events(spark, d, late=True)
     w = e.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
     return _run(w, work).select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "n")
 
@@ -107,6 +143,29 @@ def st_output_modes(spark, d):
     return _run(e.groupBy("event_type").agg(F.count("*").alias("n")), work, "complete")
 
 
+@query("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def st_update_mode(spark, d):
+    """Update mode: batches hold changed groups only; the last row of each group stands."""
+    e, work = _events(spark, d)
+
+    def save(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{work}/out/at={number}")
+
+    counts = e.groupBy("event_type").agg(F.count("*").alias("n"))
+    counts.writeStream.outputMode("update").foreachBatch(save).option("checkpointLocation", f"{work}/check").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{work}/out").groupBy("event_type").agg(F.max_by("n", "batch").alias("n"))
+
+
+@query("SELECT event_id, event_type FROM events")
+def st_restart(spark, d):
+    """A stream that stops and goes on from its checkpoint when more files have come: nothing is lost or doubled."""
+    e, work = _events(spark, d)
+    out = lambda: e.select("event_id", "event_type").writeStream.format("parquet").option("path", f"{work}/out").option("checkpointLocation", f"{work}/check")
+    out().trigger(once=True).start().awaitTermination()
+    out().trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{work}/out").select("event_id", "event_type")
+
+
 @query("SELECT event_id, user_id FROM events WHERE event_type = 'error'")
 def sink_foreach_batch(spark, d):
     e, work = _events(spark, d)

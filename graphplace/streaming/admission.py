@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 OUT = "cell long, event_id long, accepted boolean, free long"
@@ -60,3 +61,80 @@ def write_ledger(stream: DataFrame, path: str, checkpoint: str):
         batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
     return stream.writeStream.foreachBatch(save).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+class Desk(StatefulProcessor):
+    """One cell's admission desk: what is free, and who is in, with an event-time timer for each departure.
+
+    Rows of a batch are taken in order of time and id. The watermark passing a departure time frees its demand; departures due before an arrival of the same batch are
+    freed first, so results do not depend on how rows fall into batches."""
+
+    def __init__(self, capacity: int):
+        self.capacity = capacity
+
+    def init(self, handle) -> None:
+        self.handle = handle
+        self.free = handle.getValueState("free", "free long")
+        self.inside = handle.getMapState("inside", "leave long", "cpu long")
+
+    def _free(self) -> int:
+        return self.free.get()[0] if self.free.exists() else self.capacity
+
+    def _release(self, upto: int) -> int:
+        free = self._free()
+        for (leave,) in [k for k in self.inside.keys() if k[0] <= upto]:
+            free += self.inside.getValue((leave,))[0]
+            self.inside.removeKey((leave,))
+        self.free.update((free,))
+        return free
+
+    def handleInputRows(self, key, rows, timerValues):
+        import pandas as pd
+
+        out = []
+        for r in pd.concat(list(rows)).sort_values(["at", "event_id"]).itertuples():
+            free = self._release(int(r.at))
+            ok = int(r.cpu) <= free
+            if ok:
+                leave = int(r.at) + int(r.life)
+                held = self.inside.getValue((leave,))[0] if self.inside.containsKey((leave,)) else 0
+                self.inside.updateValue((leave,), (held + int(r.cpu),))
+                self.free.update((free - int(r.cpu),))
+                self.handle.registerTimer(leave * 1000)
+            out.append((key[0], int(r.event_id), bool(ok), self._free()))
+        yield pd.DataFrame(out, columns=["cell", "event_id", "accepted", "free"])
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
+        import pandas as pd
+
+        self._release(expiredTimerInfo.getExpiryTimeInMs() // 1000)
+        yield pd.DataFrame([], columns=["cell", "event_id", "accepted", "free"])
+
+    def close(self) -> None:
+        pass
+
+
+def admit_with_timers(reqs: DataFrame, capacity: int) -> DataFrame:
+    """As admit(), with departures as event-time timers of transformWithState; needs the RocksDB state store."""
+    return reqs.groupBy("cell").transformWithStateInPandas(Desk(capacity), OUT, "Append", "EventTime")
+
+
+def admit_batch(reqs: DataFrame, capacity: int) -> DataFrame:
+    """The batch twin: the same desk over all rows of a cell at once."""
+
+    def run(key, part):
+        import pyarrow as pa
+
+        free, due, out = capacity, [], []
+        rows = sorted(zip(part["at"].to_pylist(), part["event_id"].to_pylist(), part["cpu"].to_pylist(), part["life"].to_pylist()))
+        for at, event, cpu, life in rows:
+            free += sum(c for t, c in due if t <= at)
+            due = [(t, c) for t, c in due if t > at]
+            ok = cpu <= free
+            if ok:
+                free -= cpu
+                due.append((at + life, cpu))
+            out.append((key[0].as_py(), event, ok, free))
+        return pa.table({n: pa.array(c, t) for n, c, t in zip(("cell", "event_id", "accepted", "free"), zip(*out), (pa.int64(), pa.int64(), pa.bool_(), pa.int64()))})
+
+    return reqs.drop("ts").groupBy("cell").applyInArrow(run, OUT)
