@@ -11,6 +11,9 @@ from graphplace.plans.iterate import shared_folder
 from graphplace.sources.tables import table
 from graphplace.streaming import admission
 
+#: vCPUs of a cell of the admission streams.
+CAPACITY = 8
+
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
 
@@ -103,14 +106,14 @@ def st_dedup(spark, d):
 @query()
 def st_admission(spark, d):
     e, work = _events(spark, d)
-    return _run(admission.admit(admission.requests(e), 100), work)
+    return _run(admission.admit(admission.requests(e), CAPACITY), work)
 
 
 @query()
 def st_admission_batch(spark, d):
     """The batch twin of the stream with timers; a test holds them against each other."""
     e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    return admission.admit_batch(admission.requests(e), 100)
+    return admission.admit_batch(admission.requests(e), CAPACITY)
 
 
 @query()
@@ -121,7 +124,7 @@ def st_admission_timers(spark, d):
     spark.conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
         e, work = _events(spark, d)
-        return _run(admission.admit_with_timers(admission.requests(e), 100), work)
+        return _run(admission.admit_with_timers(admission.requests(e), CAPACITY), work)
     finally:
         if was is None:
             spark.conf.unset(name)
