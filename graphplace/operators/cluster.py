@@ -165,14 +165,15 @@ def mcl(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similar
 def mcl_dense(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, similarity: Column | None = None, max_iter: int = 60, b: int | None = None) -> DataFrame:
     """(node, cluster) as mcl(), with the matrix in dense tiles of b by b: products are joins on the inner tile number and numpy multiplication in tasks.
 
-    A column's tiles meet in one task for inflation, so a round is a product, a sum by tile and one map over columns of tiles. Refuses graphs whose dense matrix is out of reach."""
+    A column's tiles meet in one task for inflation, so a round is a product, a sum by tile and one map over columns of tiles. A graph of one tile (ONE_TILE nodes at most,
+    unless b says otherwise) goes through all rounds in one task. Refuses graphs whose dense matrix is out of reach."""
     from graphplace.operators.csr import prefix_sum
     from graphplace.operators.paths import MAX_DENSE_NODES, tile_size
 
     n = g.nodes.count()
     if n > MAX_DENSE_NODES:
         raise ValueError(f"{n} nodes: a dense matrix needs n^2 cells; use mcl with keep_top")
-    b = b or tile_size(n)
+    b = b or (max(1, n) if n <= ONE_TILE else tile_size(n))
     number = cut(prefix_sum(g.nodes.select(F.col("node_id").alias("node"), F.lit(1).cast("long").alias("one")), "node", "one", "at").select("node", "at"))
     cells = stochastic(g, similarity).join(number.select(F.col("node").alias("i"), F.col("at").alias("row")), "i").join(number.select(F.col("node").alias("j"), F.col("at").alias("col")), "j")
     cells = cells.select(F.floor(F.col("row") / b).alias("bi"), F.floor(F.col("col") / b).alias("bj"), (F.col("row") % b).alias("x"), (F.col("col") % b).alias("y"), "v")
@@ -205,6 +206,19 @@ def mcl_dense(g: PropertyGraph, p: int = 2, r: float = 1.5, eps: float = 1e-5, s
         column = (new["bj"] if new.num_rows else old["bj"])[0].as_py()
         return table([(i, column, t / sums, float(np.abs(t / sums - was.get(i, 0)).max())) for i, t in up.items()])
 
+    if n <= b:
+
+        def whole(key, part):
+            import pyarrow as pa
+
+            from graphplace.baselines import serial
+
+            t = np.zeros((n, n))
+            t[part["x"].to_numpy(), part["y"].to_numpy()] = part["v"].to_numpy()
+            return pa.table({"col": pa.array(np.arange(n)), "row": pa.array(serial.mcl(t, p, r, eps, max_iter))})
+
+        found = cells.groupBy("bi").applyInArrow(whole, "col long, row long")
+        return found.join(number.select("node", F.col("at").alias("col")), "col").join(number.select(F.col("node").alias("cluster"), F.col("at").alias("row")), "row").select("node", "cluster")
     m = cut(cells.groupBy("bi", "bj").applyInArrow(fill, form))
     for _ in range(max_iter):
         product = m
@@ -241,6 +255,8 @@ def expand_candidates(node_map: DataFrame, assign: DataFrame) -> DataFrame:
     return node_map.join(assign.select("cluster", F.col("node").alias("host")), "cluster").select("vi_id", "vnode", "host")
 
 
+#: Nodes of a matrix that one task holds (32 MB), and beyond which flow is sparse, with so many entries a column.
+ONE_TILE, DENSE_NODES, SPARSE_COLUMN = 2048, 20_000, 64
 #: Fabrics shaped as trees are clustered by flow, the others by K-Means.
 TREE_SHAPED = ("pod_clos", "geo_tree")
 
@@ -264,7 +280,11 @@ class ClusterCache:
         key = (self.fingerprint(g), method, tuple(sorted(kw.items())))
         if key not in self.kept:
             begin = time.perf_counter()
-            self.kept[key] = cut(mcl(g, **kw) if method == "mcl" else kmeans_graph(g, **kw)[0])
+            if method == "mcl":
+                found = mcl_dense(g, **kw) if g.nodes.count() <= DENSE_NODES else mcl(g, keep_top=SPARSE_COLUMN, **kw)
+            else:
+                found = kmeans_graph(g, **kw)[0]
+            self.kept[key] = cut(found)
             self.seconds[key] = time.perf_counter() - begin
         return self.kept[key]
 

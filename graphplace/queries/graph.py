@@ -527,7 +527,7 @@ def mcl_geo(spark, d):
 @query(_mcl_sql(40))
 def mcl_dense(spark, d):
     """The same with dense tiles."""
-    return cluster.mcl_dense(tables.geo_tree(spark, d), r=1.5)
+    return cluster.mcl_dense(tables.geo_tree(spark, d), r=1.5, b=64)
 
 
 @query()
@@ -739,7 +739,14 @@ def w4_grid(spark, d):
 
 @query()
 def w5_time_by_size(spark, d):
-    """Milliseconds by request size, clustering apart, on generated trees of 85 to 400 nodes."""
+    """Milliseconds by request size, clustering apart, on generated trees of 85 to 400 nodes and a fabric of 1,024 servers."""
+    requests = cut(simulator.pack(*topologies.tree_requests(spark, 200, 3)))
+    return measures.alloc_time(simulator.vi_result(simulator.simulate(topologies.pod_clos(spark, 16), requests, FOUR)))
+
+
+@query()
+def w5_grid(spark, d):
+    """The same by topology and variant, all seeds."""
     return _by_topology(spark, measures.alloc_time, simulator.vi_result)
 
 
