@@ -152,6 +152,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...
                 f = features(text.as_py())
                 out[i] = bias + (float(table[f].mean()) if len(f) else 0.0)
             yield pa.array(1 / (1 + np.exp(-np.clip(out, -30, 30))))
+        pa.default_memory_pool().release_unused()
 
     return docs.select(*keep, good("text").alias(out))
 
