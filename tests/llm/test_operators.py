@@ -347,12 +347,13 @@ def test_mixed_rows_stand_where_the_mixture_says(docs, monkeypatch, many):
     for r in mixing.mixture(docs).collect():
         n = r["rounds"] + (r["size"] > 0 and 2 * (r["taken"] - r["rounds"] * r["size"]) >= r["size"])
         want[r["doc_id"], r["source"]] = want.get((r["doc_id"], r["source"]), 0) + n
-        if n:
+        if r["position"] is not None:  # an empty text is read, but takes no words and has no place of its own
             places.setdefault((r["doc_id"], r["source"]), []).append(r["position"])
     got, rows = {}, mixing.mixed(docs).collect()
     for r in rows:
         got[r["doc_id"], r["source"]] = got.get((r["doc_id"], r["source"]), 0) + 1
     assert got == {k: n for k, n in want.items() if n}
+    rows = [r for r in rows if (r["doc_id"], r["source"]) in places]
     first = [min(places[r["doc_id"], r["source"]]) for i, r in enumerate(rows) if (r["doc_id"], r["source"]) not in {(x["doc_id"], x["source"]) for x in rows[:i]}]
     assert first == sorted(first)
 
