@@ -4,7 +4,8 @@ Shingles are 64-bit hashes. Texts with equal sets are one node. Under one order
 n - ceil(0.8 n) + 1 of n, so these prefixes are anchors that lose no pair, whatever the order. The order puts shingles that are
 frequent in a fixed share of the texts last (known from a bitmap of fixed size), which only shortens the anchors' lists.
 
-Every text is first held against the texts that share most anchors with it among those that stand for its anchors, two rounds; that
+SimHash proposes first: sets whose texts' fingerprints (operator 7) are equal or link are held against each other; what has the similarity is joined. Anchors find the rest,
+which two bits of difference miss. So every text is next held against the texts that share most anchors with it among those that stand for its anchors, two rounds; that
 joins large groups of copies by a number of comparisons in proportion to their rows. After that all pairs of an anchor that are not in one component yet
 are counted; those that share enough anchors for the similarity to be possible go on. Before sets are compared, a signature of parities bounds how far
 two sets differ, from below: pairs that differ by more than the similarity allows are left out. So the components are those of all pairs.
@@ -20,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphplace.llm.common import drop_shared, persist_shared, slices
-from graphplace.llm.simhash import components, shingle_hashes
+from graphplace.llm.simhash import components, fingerprint_of, links, shingle_hashes
 
 WORDS = 5
 #: The order of anchors: shingles in FREQUENT or more texts of one in SAMPLE, marked in a bitmap of 2^BITMAP bits. None of it changes which pairs are found.
@@ -123,16 +124,17 @@ def frequent(texts: DataFrame) -> np.ndarray:
 
 
 def marked(texts: DataFrame) -> DataFrame:
-    """key, node, size, sig, prefix: each text's set, its signature and its anchors."""
+    """key, node, size, fp, sig, prefix: each text's set, its fingerprint, its signature and its anchors."""
     often = frequent(texts)
 
     def make(key, text):
         found = shingles(text)
         n = len(found)
         late = held(often, found)
-        return key, set_key(found), n, signature(found), np.concatenate([found[late == 0], found[late == 1]])[: prefix_length(n)]
+        fp = fingerprint_of(text)
+        return key, set_key(found), n, fp - ((fp >> 63) << 64), signature(found), np.concatenate([found[late == 0], found[late == 1]])[: prefix_length(n)]
 
-    return _map_texts(texts, "key long, node long, size int, sig array<long>, prefix array<long>", make)
+    return _map_texts(texts, "key long, node long, size int, fp long, sig array<long>, prefix array<long>", make)
 
 
 def near_only(pairs: DataFrame, nodes: DataFrame, texts: DataFrame) -> DataFrame:
@@ -179,21 +181,33 @@ def _first_pairs(told: DataFrame, turn: int) -> DataFrame:
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
 
 
+def simhash_pairs(prints: DataFrame) -> DataFrame:
+    """Pairs (a, b) of sets that SimHash proposes, for prints(node, fp): the sets of one fingerprint with the smallest of them, and the smallest ones of fingerprints that link."""
+    first = persist_shared(prints.groupBy("fp").agg(F.min("node").alias("first")), "prints")
+    same = prints.join(first, "fp").where("node <> first").select("node", F.col("first").alias("other"))
+    near = links(first.select("fp")).join(first.select(F.col("fp").alias("a"), F.col("first").alias("x")), "a").join(first.select(F.col("fp").alias("b"), F.col("first").alias("y")), "b")
+    pairs = same.unionAll(near.where("x <> y").select("x", "y"))
+    return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+
+
 def near_copies(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(key, node) of every text, and (node, label) of every set that is a near copy of a different one, with the smallest node of its component."""
     texts = docs.select(text_key(F.col("text")).alias("key"), "text")
     every = persist_shared(marked(texts), "marked")
     nodes = persist_shared(every.groupBy("node").agg(F.min("key").alias("key"), F.first("size").alias("size"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix")), "nodes")
     keys = persist_shared(every.select("key", "node").distinct(), "keys")
+    prints = persist_shared(every.select("node", "fp").distinct(), "fingerprints")
     drop_shared(every)
     anchors = nodes.select("node", "size", F.explode("prefix").alias("token"))
     shared = anchors.groupBy("token").count().where("count > 1").select("token")
     member = persist_shared(anchors.join(shared, "token"), "members")
     near = label = None
     told = member.withColumn("label", F.col("node"))
-    for turn in range(3):
-        last = turn == 2
-        if last:
+    for turn in range(4):
+        last = turn == 3
+        if turn == 0:
+            pairs = simhash_pairs(prints)
+        elif last:
             mixed = told.groupBy("token").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("token")
             left = told.join(mixed, "token", "left_semi")
             a, b = left.select("token", F.col("node").alias("a"), F.col("label").alias("k"), F.col("size").alias("m")), left.select(F.col("token").alias("t"), F.col("node").alias("b"), F.col("label").alias("l"), F.col("size").alias("n"))
@@ -203,7 +217,7 @@ def near_copies(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
             enough = 9 * (F.col("c") + F.greatest(_suffix(F.col("m")), _suffix(F.col("n")))) >= 4 * (F.col("m") + F.col("n"))
             pairs = both.where(enough).select("a", "b")
         else:
-            pairs = _first_pairs(told, turn)
+            pairs = _first_pairs(told, turn - 1)
         more = near_only(pairs, nodes, texts)
         if more.limit(1).count() == 0:
             continue

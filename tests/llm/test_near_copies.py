@@ -73,3 +73,17 @@ def test_rows_with_null_or_repeated_ids_are_kept(spark, sf):
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
     kept = [(r["doc_id"], r["text"] or "") for r in corpus_pipeline.keep_one_of_near_copies(spark, docs, sf).collect()]
     assert sorted(kept, key=str) == sorted([(None, a), (None, b), (None, c), (None, ""), (1, d), (2, e), (2, "alone")], key=str)
+
+
+def test_simhash_proposes_and_the_exact_check_follows(spark):
+    """Fingerprints of operator 7 propose: equal ones and those that link, and no others."""
+    prints = spark.createDataFrame([(1, 0), (2, 0), (3, 0), (4, 3), (5, 7), (6, 0xFFFF), (7, 0xFFFF)], "node long, fp long").coalesce(1)
+    assert {tuple(r) for r in near_copies.simhash_pairs(prints).collect()} == {(1, 2), (1, 3), (1, 4), (4, 5), (6, 7)}
+
+
+def test_pipeline_asks_simhash(spark, monkeypatch):
+    asked = []
+    known = near_copies.simhash_pairs
+    monkeypatch.setattr(near_copies, "simhash_pairs", lambda prints: asked.append(1) or known(prints))
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(["a b c d e f g", "a b  c d e f g", "other words stand here now"])], "doc_id long, text string").coalesce(1)
+    assert {r["doc_id"] for r in corpus_pipeline.keep_one_of_near_copies(spark, docs, "").collect()} == {0, 2} and asked
