@@ -1,11 +1,11 @@
-"""Leaves stand at their neighbours: distances equal those over all pairs."""
+"""Leaves stand at their neighbours: distances and K-Means equal those over all pairs, and no table of all pairs is made for K-Means."""
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from graphplace.baselines import serial
-from graphplace.operators import paths
+from graphplace.operators import cluster, paths
 from graphplace.sources.model import PropertyGraph
 
 
@@ -43,3 +43,21 @@ def test_distances_with_leaves(spark, weighted):
 def test_a_star_of_many_leaves_has_a_core_of_one(spark):
     g = graph(spark, [(0, i, 1) for i in range(1, 3_001)], range(3_001))
     assert paths.split_leaves(g)[0].nodes.count() == 1 and paths.apsp_squaring(g).count() == 3_001**2
+
+
+def test_kmeans_with_leaves_equals_all_pairs(spark):
+    g, weight = graph(spark, EDGES, NODES), F.col("bw_cap")
+    table = paths.apsp_frontier(g, weight)
+    for seed in (0, 2):
+        want = [sorted(map(tuple, x.collect())) for x in cluster.kmeans_graph(g, 4, seed, table)]
+        for how in ("apsp", "sssp"):
+            assert [sorted(map(tuple, x.collect())) for x in cluster.kmeans_graph(g, 4, seed, distances=how, weight=weight)] == want
+    hops = paths.apsp_frontier(g)
+    assert sorted(map(tuple, cluster.kmeans_seeds(g, 3, (0,)).collect())) == sorted(map(tuple, cluster.kmeans_seeds(g, 3, (0,), hops).collect()))
+
+
+def test_kmeans_on_a_star_keeps_few_distances(spark):
+    g = graph(spark, [(0, i, 1) for i in range(1, 3_001)], range(3_001))
+    held = cluster.LeafDistances(g).keep()
+    assert held.table.count() == 1
+    assert cluster.kmeans_graph(g, 3, 0, distances="sssp")[0].count() == 3_001
