@@ -1,8 +1,8 @@
 """Quality classifier: learned vectors of hashed words and character n-grams, averaged a document, softmax on top.
 
-Training is numpy stochastic gradient descent on the driver over a bounded sample of labelled documents
-(MAX_TRAIN rows, one a doc_id); what reaches the driver is hashed feature counts, BUCKETS entries a document at most
-by construction of the hash space. A document's score needs only each feature's vector times the softmax weights, so scoring
+Training is numpy stochastic gradient descent in one task over a bounded sample of labelled documents
+(MAX_TRAIN rows, one a doc_id); what reaches the task is hashed feature counts, BUCKETS entries a document at most
+by construction of the hash space, and the driver gets the weights. A document's score needs only each feature's vector times the softmax weights, so scoring
 gathers one number a feature, vectorised over the characters of the whole text.
 
 Defined results: a null text counts as empty; an empty text has no features and gets the bias's score. Very long texts are read whole. Rows
@@ -134,10 +134,19 @@ def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> tuple
 
         return work
 
-    got = map_rows(found, make, "k bigint, idx binary, share binary, y int").toArrow().sort_by("k")  # max_train rows at most
-    cols = [[x for chunk in got.column(c).chunks for x in chunk] for c in ("idx", "share")]
-    views = ([np.frombuffer(x.as_buffer(), kind) for x in c] for c, kind in zip(cols, (np.int32, np.float32)))
-    return train(list(zip(*views, got.column("y").to_pylist())))
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        rows = sorted((x for b in held for x in zip(*(b.column(c) for c in ("k", "idx", "share", "y")))), key=lambda x: x[0].as_py())
+        table, bias = train([(np.frombuffer(i.as_buffer(), np.int32), np.frombuffer(s.as_buffer(), np.float32), y.as_py()) for _, i, s, y in rows])
+        del held, rows
+        pa.default_memory_pool().release_unused()
+        yield pa.RecordBatch.from_pydict({"weights": pa.array([np.asarray(table, np.float32).tobytes()], pa.binary()), "bias": [bias]})
+
+    # max_train rows at most, in one task; only the weights reach the driver
+    got = map_rows(found, make, "k bigint, idx binary, share binary, y int").repartition(1).mapInArrow(learn, "weights binary, bias double").first()
+    if got is None:  # no rows at all
+        return train([])
+    return np.frombuffer(got["weights"], np.float32), got["bias"]
 
 
 def score(docs: DataFrame, model: tuple[np.ndarray, float], keep: tuple[str, ...] = ("doc_id",), out: str = "score") -> DataFrame:
