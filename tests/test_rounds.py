@@ -48,3 +48,22 @@ def test_scored_choice(spark):
     hosts = spark.createDataFrame([(1, 8, 8.0, 3, True), (2, 6, 8.0, 1, False), (3, 5, 8.0, 0, True)], "host long, free long, cap double, hops int, active boolean")
     pick = lambda **w: fit.fit_scored(items, hosts, fit.objective(**w), F.col("demand") <= F.col("free")).first()["host"]
     assert (pick(load=1.0), pick(latency=1.0), pick(energy=1.0)) == (1, 3, 1)
+
+
+def test_waves_end_soon_when_hosts_are_nearly_full(spark, monkeypatch):
+    import random
+
+    rng, cuts, cut = random.Random(2), [], fit.cut
+    monkeypatch.setattr(fit, "cut", lambda df: cuts.append(1) or cut(df))
+    its, hs = [(i, rng.randrange(1, 51)) for i in range(1200)], [(h, 560) for h in range(40)]
+    for rows in (100_000, 30):  # what hosts have left is given away in one cell, then in several
+        monkeypatch.setattr(fit, "CELL_ROWS", rows, raising=False)
+        cuts.clear()
+        got = {r["item"]: r["host"] for r in fit.fit_waves(spark.createDataFrame(its, "item long, demand long").coalesce(2), spark.createDataFrame(hs, "host long, free long").coalesce(1)).collect()}
+        left = dict(hs)
+        for i, d in its:
+            if got[i] is not None:
+                left[got[i]] -= d
+        assert len(got) == 1200 and all(x >= 0 for x in left.values())
+        assert all(max(left.values()) < d for i, d in its if got[i] is None)
+        assert len(cuts) <= 20
