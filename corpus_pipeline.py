@@ -11,11 +11,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphplace.llm import bpe, mixing, near_copies, quality_classifier, secret_scan
-from graphplace.llm.common import documents, persist_shared
+from graphplace.llm.common import documents, persist_shared, small_batches
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that the quality classifier rejects."""
+    small_batches(spark)
     model = quality_classifier.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return quality_classifier.score(docs, model, tuple(f"`{c}`" for c in docs.columns), "__score").where("__score >= 0.5").drop("__score")
 
@@ -24,6 +25,7 @@ def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -
     """Keep exactly one row of each group of near copies: the smallest id (a null is the largest), then the smallest hash of the text.
 
     Rows are told apart by id and text, never by id alone. Rows of groups of one are not touched."""
+    small_batches(spark)
     key, by_text = near_copies.text_key(F.col("text")), F.md5(F.coalesce("text", F.lit("")))
     row = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", by_text.alias("by_text")).alias("row")
     keys, label = near_copies.near_copies(docs)
@@ -53,6 +55,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every document, with the digests that the encoder's query has."""
+    small_batches(spark)
     return bpe.encode(docs, with_ids=True).select("doc_id", "n_tokens", "ids", "ids_sha256", "decoded_sha256")
 
 

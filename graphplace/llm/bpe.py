@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 from graphplace.llm.common import documents, map_rows
 
-#: Words kept in a worker's cache; it starts anew beyond that.
-CACHE_WORDS = 350_000
+#: Words kept in a worker's cache; it starts anew beyond that, and with every task.
+CACHE_WORDS = 200_000
 _END = "\x01"
 #: Below this code point normalisation is plain lower-casing, and Python knows the same letters as the library.
 _PLAIN_BELOW = "\u0180"
@@ -162,6 +162,11 @@ class PrefixEncoder:
                 coded.append((str(self.special[hit[0]]), hit[0]))
         return [x[0] for x in coded], [x[1] for x in coded]
 
+    def forget(self) -> None:
+        """Empty the caches, which only save time."""
+        self.cache.clear()
+        self.pairs.clear()
+
     def decode(self, ids: list[int]) -> str:
         """The text of ids: tokens joined by blanks, as the library does for a file without a decoder."""
         return " ".join([self.token[i] for i in ids])
@@ -195,7 +200,7 @@ def encode(docs: DataFrame, path: str | None = None, with_ids: bool = False) ->
         return work
 
     more = ", ids array<int>, decoded string" if with_ids else ""
-    return map_rows(docs.select(F.col("doc_id").cast("bigint"), "text"), make, f"doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string{more}")
+    return map_rows(docs.select(F.col("doc_id").cast("bigint"), "text"), make, f"doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string{more}", lambda: encoder(path).forget())
 
 
 def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -87,9 +87,21 @@ def slices(batch, rows: int = SLICE_ROWS, most: int = SLICE_BYTES) -> Iterator:
         at = end
 
 
-def map_rows(df: DataFrame, make: Callable[[], Callable[[list], list[tuple]]], schema: str) -> DataFrame:
+#: Rows of an Arrow batch of whole texts, in the JVM and in a worker, where a caller asks for less than Spark's 10,000.
+BATCH_ROWS = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """From now on this session hands Python BATCH_ROWS rows at a time at most. Results don't depend on it."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name, "10000")) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
+def map_rows(df: DataFrame, make: Callable[[], Callable[[list], list[tuple]]], schema: str, end: Callable[[], None] | None = None) -> DataFrame:
     """Arrow-batched map. make() runs once a task and returns a function from a slice of rows
-    (a list of columns as Python lists) to result tuples; slices keep memory bounded."""
+    (a list of columns as Python lists) to result tuples; slices keep memory bounded. end() runs after a task's last row:
+    the worker process serves other tasks."""
     from pyspark.sql.types import StructType
 
     target = StructType.fromDDL(schema) if hasattr(StructType, "fromDDL") else None
@@ -104,5 +116,9 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[list], list[tuple]]], s
                 rows = work([part.column(i).to_pylist() for i in range(part.num_columns)])
                 cols = list(zip(*rows)) if rows else [[] for _ in arrow]
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(cols, arrow)], schema=arrow)
+        batch = part = rows = cols = None
+        if end:
+            end()
+        pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
