@@ -6,8 +6,8 @@ frequent in a fixed share of the texts last (known from a bitmap of fixed size),
 
 SimHash proposes first: sets whose texts' fingerprints (operator 7) are equal or link are held against each other; what has the similarity is joined. Anchors find the rest,
 which two bits of difference miss. So every text is next held against the texts that share most anchors with it among those that stand for its anchors, two rounds; that
-joins large groups of copies by a number of comparisons in proportion to their rows. After that all pairs of an anchor that are not in one component yet
-are counted; those that share enough anchors for the similarity to be possible go on. Before sets are compared, a signature of parities bounds how far
+joins large groups of copies by a number of comparisons in proportion to their rows; one of them is a text with least before the anchor, which has few changes. After that all pairs
+of an anchor that are not in one component yet are taken, where the anchor can be the first that the two share (see crossing()). Before sets are compared, a signature of parities bounds how far
 two sets differ, from below: pairs that differ by more than the similarity allows are left out. So the components are those of all pairs.
 
 Defined results: words are as in the SimHash fingerprint (A-Z lower-cased, ASCII white space). A text of one to four words is one
@@ -67,6 +67,11 @@ def _suffix(size: Column) -> Column:
     return F.floor((4 * size + 4) / 5) - 1
 
 
+def _leads(size: Column, at: Column, other: Column) -> Column:
+    """Whether a set may begin to share with one of size `other` at place `at` of its order: what follows must reach 4/9 of both sizes."""
+    return 9 * (size - at) >= 4 * (size + other)
+
+
 def _map_texts(texts: DataFrame, schema: str, make) -> DataFrame:
     """Arrow-batched map of (key, text): make(key, shingles) returns a row. A text that a task has seen is skipped."""
     from pyspark.sql.types import StructType
@@ -172,7 +177,9 @@ def _joined(pairs: DataFrame) -> DataFrame:
 
 def _first_pairs(told: DataFrame, turn: int) -> DataFrame:
     """For each text the FIRST texts of other components that stand for most of its anchors; another few stand for an anchor in every round."""
-    lows = [F.min(F.struct(F.xxhash64("label", F.lit(HEADS * turn + i)).alias("order"), "label", "node")) for i in range(HEADS)]
+    # the first is one that has least before the anchor: of copies with changes one with few of them, near most others
+    orders = [F.col("at").cast("long"), *(F.lit(0).cast("long") for _ in range(HEADS - 1))]
+    lows = [F.min(F.struct(o.alias("least"), F.xxhash64("label", F.lit(HEADS * turn + i)).alias("order"), "label", "node")) for i, o in enumerate(orders)]
     heads = told.groupBy("token").agg(F.array_distinct(F.array(*lows)).alias("lows")).select("token", F.explode("lows").alias("lo"))
     each = told.join(heads, "token").where(F.col("label") != F.col("lo.label")).groupBy("node", F.col("lo.node").alias("other")).agg(F.count("*").alias("count"), F.first("size").alias("size"))
     each = each.where(F.col("count") >= LIKELY * (F.col("size") - _suffix(F.col("size"))))
@@ -181,6 +188,21 @@ def _first_pairs(told: DataFrame, turn: int) -> DataFrame:
     return pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
 
 
+def crossing(told: DataFrame) -> DataFrame:
+    """(a, b) of different components, once for each anchor that they may begin to share.
+
+    What a set has before the first shared anchor the other lacks. So a pair with the similarity has this anchor at places that leave both enough,
+    which between sets of like size is the first ninth of either, not the first fifth; what follows it in a list can't be the first one of a pair."""
+    least = told.groupBy("token").agg(F.min("size").alias("least"))
+    may = told.join(least, "token").where(_leads(F.col("size"), F.col("at"), F.col("least")))
+    mixed = may.groupBy("token").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("token")
+    left = may.join(mixed, "token", "left_semi")
+    a = left.select("token", F.col("node").alias("a"), F.col("label").alias("k"), F.col("size").alias("m"), F.col("at").alias("i"))
+    b = left.select(F.col("token").alias("t"), F.col("node").alias("b"), F.col("label").alias("l"), F.col("size").alias("n"), F.col("at").alias("j"))
+    leads = _leads(F.col("m"), F.col("i"), F.col("n")) & _leads(F.col("n"), F.col("j"), F.col("m"))
+    return a.join(b, (F.col("token") == F.col("t")) & (F.col("a") < F.col("b")) & (F.col("k") != F.col("l")) & leads).select("a", "b")
+
+
 def simhash_pairs(prints: DataFrame) -> DataFrame:
     """Pairs (a, b) of sets that SimHash proposes, for prints(node, fp): the sets of one fingerprint with the smallest of them, and the smallest ones of fingerprints that link."""
     first = persist_shared(prints.groupBy("fp").agg(F.min("node").alias("first")), "prints")
@@ -198,7 +220,7 @@ def near_copies(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     keys = persist_shared(every.select("key", "node").distinct(), "keys")
     prints = persist_shared(every.select("node", "fp").distinct(), "fingerprints")
     drop_shared(every)
-    anchors = nodes.select("node", "size", F.explode("prefix").alias("token"))
+    anchors = nodes.select("node", "size", F.posexplode("prefix").alias("at", "token"))
     shared = anchors.groupBy("token").count().where("count > 1").select("token")
     member = persist_shared(anchors.join(shared, "token"), "members")
     near = label = None
@@ -208,14 +230,7 @@ def near_copies(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         if turn == 0:
             pairs = simhash_pairs(prints)
         elif last:
-            mixed = told.groupBy("token").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("token")
-            left = told.join(mixed, "token", "left_semi")
-            a, b = left.select("token", F.col("node").alias("a"), F.col("label").alias("k"), F.col("size").alias("m")), left.select(F.col("token").alias("t"), F.col("node").alias("b"), F.col("label").alias("l"), F.col("size").alias("n"))
-            both = a.join(b, (F.col("token") == F.col("t")) & (F.col("a") < F.col("b")) & (F.col("k") != F.col("l")))
-            both = both.groupBy("a", "b").agg(F.count("*").alias("c"), F.first("m").alias("m"), F.first("n").alias("n"))
-            # Of two prefixes one ends first in the order; what it shares is in both prefixes, or behind its own.
-            enough = 9 * (F.col("c") + F.greatest(_suffix(F.col("m")), _suffix(F.col("n")))) >= 4 * (F.col("m") + F.col("n"))
-            pairs = both.where(enough).select("a", "b")
+            pairs = crossing(told).distinct()
         else:
             pairs = _first_pairs(told, turn - 1)
         more = near_only(pairs, nodes, texts)

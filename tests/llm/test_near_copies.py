@@ -87,3 +87,39 @@ def test_pipeline_asks_simhash(spark, monkeypatch):
     monkeypatch.setattr(near_copies, "simhash_pairs", lambda prints: asked.append(1) or known(prints))
     docs = spark.createDataFrame([(i, t) for i, t in enumerate(["a b c d e f g", "a b  c d e f g", "other words stand here now"])], "doc_id long, text string").coalesce(1)
     assert {r["doc_id"] for r in corpus_pipeline.keep_one_of_near_copies(spark, docs, "").collect()} == {0, 2} and asked
+
+
+def changed_sets(rng, copies, edits):
+    """Sets of 146 numbers: copies of one in which some runs of five are replaced by small numbers of their own, and which so come first."""
+    out = []
+    for node in range(copies):
+        runs = rng.sample(range(29), edits(node))
+        out.append({10**9 + i for i in range(146) if i // 5 not in runs} | {10**4 * node + i for i in range(5 * len(runs))})
+    return out
+
+
+def anchors_of(spark, sets):
+    rows = [(k, len(s), at, token, k) for k, s in enumerate(sets) for at, token in enumerate(sorted(s)[: near_copies.prefix_length(len(s))])]
+    return spark.createDataFrame(rows, "node long, size int, at int, token long, label long").coalesce(2)
+
+
+def test_much_changed_copies_make_no_pairs_of_a_group(spark):
+    """Copies of one text with four or more changes share anchors, but none that leaves enough for the similarity."""
+    told = anchors_of(spark, changed_sets(random.Random(5), 200, lambda node: 4 + node % 2))
+    shared = told.groupBy("token").count().collect()
+    assert sum(r["count"] * (r["count"] - 1) // 2 for r in shared) > 50_000
+    assert near_copies.crossing(told).count() == 0
+
+
+def test_crossing_loses_no_near_copy(spark):
+    rng = random.Random(6)
+    sets = changed_sets(rng, 60, lambda node: node % 5)
+    for s in list(sets):  # sizes on both sides of the similarity
+        sets.append(set(rng.sample(sorted(s), rng.randrange(100, len(s)))) | {2 * 10**9 + i for i in range(rng.randrange(12))})
+    near = {(i, j) for j in range(len(sets)) for i in range(j) if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])}
+    assert len(near) > 100 and near <= {tuple(r) for r in near_copies.crossing(anchors_of(spark, sets)).collect()}
+
+
+def test_copies_meet_one_with_few_changes_first(spark):
+    sets = changed_sets(random.Random(7), 80, lambda node: 3 if node != 40 else 0)
+    assert {(min(k, 40), max(k, 40)) for k in range(80) if k != 40} <= {tuple(r) for r in near_copies._first_pairs(anchors_of(spark, sets), 0).collect()}
